@@ -10,6 +10,7 @@ from __future__ import annotations
 import json
 import os
 import struct
+from array import array
 from collections.abc import Iterator
 from itertools import islice
 
@@ -128,3 +129,46 @@ class WholeTokens:
             while block := list(islice(found, BLOCK)):
                 lookup = self.table(set(block))
                 yield b"".join(map(lookup.__getitem__, block))
+
+
+class WholeTexts:
+    """Ids of whole texts by a compiled encoder over the same vocabulary.
+
+    The encoder merges by rank, the library by its list of merges: they agree where the id of every merged token follows from
+    its merge's place, which is checked when the file is read. Special strings are set apart first and give their own id.
+    """
+
+    _loaded: dict[str, WholeTexts] = {}
+
+    def __init__(self, name: str):
+        import tiktoken
+
+        with open(resolve(name), encoding="utf-8") as f:
+            spec = json.load(f)
+        vocab, merges, alphabet = spec["model"]["vocab"], spec["model"]["merges"], byte_alphabet()
+        special = {t["content"]: t["id"] for t in spec["added_tokens"]}
+        pairs = ("".join(m if isinstance(m, list) else m.split(" ")) for m in merges)
+        if any(vocab[p] != 256 + i for i, p in enumerate(pairs)):
+            raise ValueError(f"the ids of {name} do not follow its merges")
+        ranks = {bytes(alphabet[c] for c in token): i for token, i in vocab.items() if token not in special}
+        self.encoder = tiktoken.Encoding(name, pat_str=PRE_TOKEN, mergeable_ranks=ranks, special_tokens={})
+        self.special = {k: struct.pack("<I", v) for k, v in special.items()}
+        self.cut = regex.compile("(" + "|".join(map(regex.escape, sorted(special, key=len, reverse=True))) + ")") if special else None
+
+    @classmethod
+    def load(cls, name: str) -> WholeTexts:
+        if name not in cls._loaded:
+            cls._loaded[name] = cls(name)
+        return cls._loaded[name]
+
+    def plain(self, text: str) -> bytes:
+        return array("I", self.encoder.encode_ordinary(text)).tobytes()
+
+    def packed(self, texts: list[str | None]) -> list[bytes]:
+        """Little-endian 32-bit ids of each text; null counts as empty."""
+        return [self.one(t) if t else b"" for t in texts]
+
+    def one(self, text: str) -> bytes:
+        if not self.cut or not self.cut.search(text):
+            return self.plain(text)
+        return b"".join(self.special[part] if part in self.special else self.plain(part) for part in self.cut.split(text))

@@ -17,7 +17,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from recurra.llm.bpe import WholeTokens, resolve
+from recurra.llm.bpe import WholeTexts, resolve
 from recurra.llm.common import SPACES, arrow_map, fresh_name, slices
 from recurra.runtime.storage import cut, small
 
@@ -101,7 +101,7 @@ def measures(docs: DataFrame, keep: list[str], tokenizer: str = TOKENIZER, fallb
 
     def work(batch):
         texts, langs = batch.column(len(kept)).to_pylist(), batch.column(len(kept) + 1)
-        table, spelt = WholeTokens.load(tokenizer), ByteFallback.load(fallback)
+        table, spelt = WholeTexts.load(tokenizer), ByteFallback.load(fallback)
         for a, b in slices(texts):
             out: dict[str, list] = {k: [] for k in ("script", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", *BINS)}
             for text, packed in zip((t or "" for t in texts[a:b]), table.packed(texts[a:b]), strict=True):
