@@ -20,7 +20,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from recurra.llm.bpe import WholeTokens
+from recurra.llm.bpe import WholeTexts
 from recurra.llm.common import arrow_map, slices
 from recurra.runtime.storage import cut
 
@@ -184,7 +184,7 @@ def pieces(docs: DataFrame, tokenizer: str = TOKENIZER, capacity: int = CAPACITY
 
     def work(batch):
         ids, texts = batch.column(0).to_pylist(), batch.column(1).to_pylist()
-        table = WholeTokens.load(tokenizer)
+        table = WholeTexts.load(tokenizer)
         for a, b in slices(texts):
             out: dict[str, list] = {id_col: [], "piece": [], "start": [], "length": [], "ids_crc32": []}
             for doc, packed in zip(ids[a:b], table.packed(texts[a:b]), strict=True):
