@@ -187,8 +187,8 @@ def counts_sql(edges: str, kind: str) -> str:
 for kind, formula in (("left", derivations.left_linear), ("right", derivations.right_linear), ("nonlinear", derivations.nonlinear)):
     for graph, tag in (("part_dag", ""), ("handoff", "_handoff")):
         add(f"ex31_derivations_{kind}{tag}", on(graph, lambda e, f=formula: f(e)), counts_sql(G[graph], kind))
-BOUND = """WITH d AS ({d}), at AS (SELECT dst AS node, dist, count(*) AS x FROM d WHERE (dist & (dist - 1)) = 0 GROUP BY dst, dist),
-near AS (SELECT a.node, a.dist, a.x, 1 + count(d.dst) AS y FROM at a LEFT JOIN d ON d.src = a.node AND d.dist <= a.dist GROUP BY a.node, a.dist, a.x) SELECT coalesce(sum(x * y), 0)::BIGINT AS derivations FROM near"""
+BOUND = """WITH d AS ({d}), tops AS (SELECT dst AS node, dist, count(*) AS x FROM d WHERE (dist & (dist - 1)) = 0 GROUP BY dst, dist),
+near AS (SELECT a.node, a.dist, a.x, 1 + count(d.dst) AS y FROM tops a LEFT JOIN d ON d.src = a.node AND d.dist <= a.dist GROUP BY a.node, a.dist, a.x) SELECT coalesce(sum(x * y), 0)::BIGINT AS derivations FROM near"""
 add("doubling_bound", on("part_dag", derivations.doubling), BOUND.format(d=sql.distances(G["part_dag"], 60)))
 
 
@@ -226,7 +226,7 @@ def chain3_replication(spark: SparkSession, sf: str) -> DataFrame:
 
 
 @query("shares_optimal", f"""WITH s AS (SELECT (SELECT count(*) FROM {Q}) AS q, (SELECT count(*) FROM {R}) AS r, (SELECT count(*) FROM {S}) AS s),
-o AS (SELECT z, 100 // z AS w, q * (100 // z) + r + s * z AS shipped FROM s, (SELECT unnest([1, 2, 4, 5, 10, 20, 25, 50, 100]) AS z)) SELECT z, w, shipped FROM o ORDER BY shipped, z LIMIT 1""")
+o AS (SELECT z, 100 // z AS w, q * (100 // z) + r + s * z AS shipped FROM s, (SELECT unnest([1, 2, 4, 5, 10, 20, 25, 50, 100]) AS z)) SELECT z::BIGINT AS z, w::BIGINT AS w, shipped FROM o ORDER BY shipped, z LIMIT 1""")
 def shares_optimal(spark: SparkSession, sf: str) -> DataFrame:
     sizes = {k: v.count() for k, v in graphs.three_way(spark, sf).items()}
     best, shipped = shares.optimize(chain_rule(), sizes, 100)
@@ -243,9 +243,9 @@ def shares_dispatch(spark: SparkSession, sf: str) -> DataFrame:
 @query("same_generation_geo", "SELECT a.s_suppkey + 4000000000 AS x, b.s_suppkey + 4000000000 AS y FROM supplier a JOIN nation m ON m.n_nationkey = a.s_nationkey JOIN nation n ON n.n_regionkey = m.n_regionkey JOIN supplier b ON b.s_nationkey = n.n_nationkey")
 def same_generation_geo(spark: SparkSession, sf: str) -> DataFrame:
     """Supplier pairs of one generation below a common region."""
-    g = graphs.geo_tree(spark, sf).where(F.col("dst") < graphs.CUSTOMER).union(graphs.geo_tree(spark, sf).where(F.col("dst") > graphs.SUPPLIER))
+    g = graphs.geo_tree(spark, sf).where(F.col("dst") < graphs.CUSTOMER).union(graphs.geo_tree(spark, sf).where(F.col("dst") >= graphs.SUPPLIER))
     p = ir.parse("G(X, Y) if E(Z, X), E(Z, Y). G(X, Y) if E(U, X), G(U, V), E(V, Y).")
-    return evaluate.evaluate(p, {"E": g}).facts["G"].where((F.col("a0") > graphs.SUPPLIER) & (F.col("a1") > graphs.SUPPLIER)).select(F.col("a0").alias("x"), F.col("a1").alias("y"))
+    return evaluate.evaluate(p, {"E": g}).facts["G"].where((F.col("a0") >= graphs.SUPPLIER) & (F.col("a1") >= graphs.SUPPLIER)).select(F.col("a0").alias("x"), F.col("a1").alias("y"))
 
 
 @query("mutual_recursion_turns", f"SELECT src, dst, CASE WHEN (dst - src) % 2 = 1 THEN 'odd' ELSE 'even' END AS parity FROM ({sql.CHAINS['turn_next']})")
@@ -314,7 +314,7 @@ def pointsto_parts(spark: SparkSession, sf: str) -> DataFrame:
 
 add("network_reach_nations", lambda s, d: pair(evaluate.evaluate(ir.parse(evaluate.TRANSITIVE["right"]), {"E": graphs.nation_trade(s, d, 2)}).facts["P"]), sql.closure(G["nation_trade_top2"]))
 TREE = "SELECT c_custkey + 3000000000 AS low, c_nationkey::BIGINT + 2000000000 AS up FROM customer UNION ALL SELECT c_custkey + 3000000000, n_regionkey::BIGINT + 1000000000 FROM customer JOIN nation ON n_nationkey = c_nationkey"
-add("ancestors_geo", on("geo_tree", lambda e: linear_closure(e, "right").facts.where((F.col("dst") > graphs.CUSTOMER) & (F.col("dst") < graphs.SUPPLIER)).select(F.col("dst").alias("low"), F.col("src").alias("up"))), TREE)
+add("ancestors_geo", on("geo_tree", lambda e: linear_closure(e, "right").facts.where((F.col("dst") >= graphs.CUSTOMER) & (F.col("dst") < graphs.SUPPLIER)).select(F.col("dst").alias("low"), F.col("src").alias("up"))), TREE)
 add("descend_geo", on("geo_tree", lambda e: reach_from(e, e.where(F.col("src") == graphs.REGION).select(F.col("src").alias("node")).distinct())), "SELECT n_nationkey::BIGINT + 2000000000 AS node FROM nation WHERE n_regionkey = 0 UNION ALL SELECT c_custkey + 3000000000 FROM customer JOIN nation ON n_nationkey = c_nationkey WHERE n_regionkey = 0 UNION ALL SELECT s_suppkey + 4000000000 FROM supplier JOIN nation ON n_nationkey = s_nationkey WHERE n_regionkey = 0")
 
 # Other ways to run recursion.
