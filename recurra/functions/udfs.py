@@ -8,16 +8,19 @@ import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 from pyspark.sql.functions import arrow_udf, pandas_udf, udtf
 
+from recurra.model import EDGE
 
-@pandas_udf("long")
+
+@pandas_udf(T.LongType())
 def md5_bucket(values: pd.Series) -> pd.Series:
     """The leading six md5 bits of a value, as the built-in form has them."""
     return values.map(lambda v: int(hashlib.md5(str(v).encode()).hexdigest()[:8], 16) >> 26)
 
 
-@arrow_udf("long")
+@arrow_udf(T.LongType())
 def node_hash(values: pa.Array) -> pa.Array:
     """A custom 63-bit node hash of a column, batch by batch."""
     return pa.array([int.from_bytes(hashlib.blake2b(str(v).encode(), digest_size=8).digest(), "little") >> 1 for v in values.to_pylist()], pa.int64())
@@ -28,13 +31,13 @@ def min_plus(paths: DataFrame, keys: list[str]) -> DataFrame:
     return paths.groupBy(*keys).agg(F.min(F.col("a") + F.col("b")).alias("dist"))
 
 
-@pandas_udf("long")
+@pandas_udf(T.LongType())
 def least_sum(a: pd.Series, b: pd.Series) -> int:
     """The same as a grouped Arrow aggregate."""
     return int((a + b).min())
 
 
-@udtf(returnType="bucket: int")
+@udtf(returnType=T.StructType([T.StructField("bucket", T.IntegerType())]))
 class ExpandBits:
     """Every bucket number that agrees with the known bits where the mask is set."""
 
@@ -44,7 +47,7 @@ class ExpandBits:
                 yield (b,)
 
 
-@udtf(returnType="src: bigint, dst: bigint")
+@udtf(returnType=EDGE)
 class SmallClosure:
     """Closure of one small component, given as parallel lists of ends."""
 
