@@ -127,10 +127,10 @@ add("op_approx", lambda s, d: t(s, d, "lineitem").agg((F.abs(F.approx_count_dist
 add("op_collect", lambda s, d: t(s, d, "nation").groupBy("n_regionkey").agg(F.concat_ws(",", F.array_sort(F.collect_set("n_name"))).alias("names")), "SELECT n_regionkey, string_agg(DISTINCT n_name, ',' ORDER BY n_name) AS names FROM nation GROUP BY n_regionkey")
 
 # Windows, order, top.
-by_customer = Window.partitionBy("o_custkey").orderBy("o_orderdate", "o_orderkey")
-add("op_rank", lambda s, d: t(s, d, "orders").select("o_orderkey", F.row_number().over(by_customer).alias("rn"), F.rank().over(Window.partitionBy("o_custkey").orderBy("o_orderpriority")).alias("r"), F.dense_rank().over(Window.partitionBy("o_custkey").orderBy("o_orderpriority")).alias("dr"), F.ntile(3).over(by_customer).alias("third")), "SELECT o_orderkey, (row_number() OVER w)::INT AS rn, (rank() OVER (PARTITION BY o_custkey ORDER BY o_orderpriority))::INT AS r, (dense_rank() OVER (PARTITION BY o_custkey ORDER BY o_orderpriority))::INT AS dr, (ntile(3) OVER w)::INT AS third FROM orders WINDOW w AS (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey)")
+by_customer = lambda: Window.partitionBy("o_custkey").orderBy("o_orderdate", "o_orderkey")
+add("op_rank", lambda s, d: t(s, d, "orders").select("o_orderkey", F.row_number().over(by_customer()).alias("rn"), F.rank().over(Window.partitionBy("o_custkey").orderBy("o_orderpriority")).alias("r"), F.dense_rank().over(Window.partitionBy("o_custkey").orderBy("o_orderpriority")).alias("dr"), F.ntile(3).over(by_customer()).alias("third")), "SELECT o_orderkey, (row_number() OVER w)::INT AS rn, (rank() OVER (PARTITION BY o_custkey ORDER BY o_orderpriority))::INT AS r, (dense_rank() OVER (PARTITION BY o_custkey ORDER BY o_orderpriority))::INT AS dr, (ntile(3) OVER w)::INT AS third FROM orders WINDOW w AS (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey)")
 add("op_lead_edges", graphs.order_next, sql.GRAPHS["order_next"])
-add("op_running", lambda s, d: t(s, d, "orders").select("o_orderkey", F.round(F.sum("o_totalprice").over(by_customer.rowsBetween(Window.unboundedPreceding, 0)), 2).alias("upto"), F.first("o_orderkey").over(by_customer).alias("first")), "SELECT o_orderkey, round(sum(o_totalprice) OVER (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey ROWS UNBOUNDED PRECEDING), 2) AS upto, first_value(o_orderkey) OVER (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey) AS first FROM orders")
+add("op_running", lambda s, d: t(s, d, "orders").select("o_orderkey", F.round(F.sum("o_totalprice").over(by_customer().rowsBetween(Window.unboundedPreceding, 0)), 2).alias("upto"), F.first("o_orderkey").over(by_customer()).alias("first")), "SELECT o_orderkey, round(sum(o_totalprice) OVER (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey ROWS UNBOUNDED PRECEDING), 2) AS upto, first_value(o_orderkey) OVER (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey) AS first FROM orders")
 add("op_range_frame", lambda s, d: t(s, d, "part").select("p_partkey", F.count("*").over(Window.partitionBy("p_brand").orderBy(F.col("p_size").cast("long")).rangeBetween(-3, 3)).alias("n")), "SELECT p_partkey, count(*) OVER (PARTITION BY p_brand ORDER BY p_size RANGE BETWEEN 3 PRECEDING AND 3 FOLLOWING) AS n FROM part")
 add("op_topk_degree", lambda s, d: graphs.page_links(s, d).groupBy("src").agg(F.count("*").alias("degree")).orderBy(F.desc("degree"), "src").limit(10), f"SELECT src, count(*) AS degree FROM ({sql.GRAPHS['page_links']}) GROUP BY src ORDER BY degree DESC, src LIMIT 10")
 add("op_topk_group", lambda s, d: joins.topk(t(s, d, "supplier").select("s_nationkey", "s_suppkey", "s_acctbal"), "s_nationkey", [F.desc("s_acctbal"), F.col("s_suppkey")], 2).select("s_nationkey", "s_suppkey"), "SELECT s_nationkey, s_suppkey FROM supplier QUALIFY row_number() OVER (PARTITION BY s_nationkey ORDER BY s_acctbal DESC, s_suppkey) <= 2")
