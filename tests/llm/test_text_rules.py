@@ -110,5 +110,5 @@ def test_model_is_a_distribution():
     rng = np.random.default_rng(1)
     w = rng.normal(size=(lm_scoring.FEATURES, lm_scoring.CLASSES)).astype(np.float32)
     rows = rng.integers(0, lm_scoring.TABLE, size=(50, lm_scoring.KINDS)) + np.arange(lm_scoring.KINDS) * lm_scoring.TABLE
-    p = lm_scoring.probabilities(w, np.zeros(lm_scoring.CLASSES, np.float32), rows)
+    p = lm_scoring.Workspace().probabilities(w, np.zeros(lm_scoring.CLASSES, np.float32), rows)
     assert np.allclose(p.sum(axis=1), 1, atol=1e-5)
