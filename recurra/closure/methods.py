@@ -10,6 +10,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from recurra.model import edge_set
+from recurra.operators.joins import salted_join
 from recurra.runtime.loop import Fixpoint, Levels, RoundLog, advance, fixpoint
 from recurra.runtime.storage import cut
 
@@ -23,6 +24,20 @@ def compose(first: DataFrame, second: DataFrame) -> DataFrame:
     return a.join(b, "mid").select("src", "dst")
 
 
+def compose_salted(first: DataFrame, second: DataFrame, heavy: int = 1_000_000, salts: int = 16) -> DataFrame:
+    """As :func:`compose`, with the nodes whose edges in times edges out exceed ``heavy`` dealt over ``salts`` tasks.
+
+    Adaptive execution splits one side of a hot key; a hub's pair product is hot on both, so the first side is dealt out and
+    the second one copied, for the heavy nodes only.
+    """
+    a = first.select("src", F.col("dst").alias("mid"))
+    b = second.select(F.col("src").alias("mid"), "dst")
+    weight = a.groupBy("mid").agg(F.count("*").alias("i")).join(b.groupBy("mid").agg(F.count("*").alias("o")), "mid")
+    hubs = cut(weight.where(F.col("i").cast("double") * F.col("o") > heavy).select("mid"))
+    light = a.join(hubs, "mid", "left_anti").join(b, "mid")
+    return light.select("src", "dst").union(salted_join(a.join(hubs, "mid", "left_semi"), b.join(hubs, "mid", "left_semi"), "mid", salts).select("src", "dst"))
+
+
 def linear_closure(edges: DataFrame, side: str = "left", max_rounds: int | None = None, sources: DataFrame | None = None) -> Fixpoint:
     """Linear recursion: each round lengthens the newest pairs by one edge, in front (left) or behind (right).
 

@@ -15,6 +15,7 @@ from recurra.closure.methods import doubling_closure
 from recurra.datalog.analyze import analyze, delta_rules
 from recurra.datalog.ir import Atom, Const, Expr, Program, ProgramError, Rule, Var
 from recurra.model import COUNT
+from recurra.operators.components import components
 from recurra.runtime.loop import Levels, RoundLog, advance
 from recurra.runtime.storage import cut
 
@@ -340,6 +341,10 @@ def evaluate_contract(program: Program, tables: dict[str, DataFrame], name: str,
             raise ProgramError(f"more than {cap} implication edges")
         drawn = cut(drawn.distinct())
         known = grown.select(code(F.col("a0"), F.col("a1")).alias("dst")).distinct()
+        # Parts of the implication graph without a proved fact cannot prove anything.
+        part = cut(components(drawn.select("src", "dst")))
+        alive = part.join(part.join(known.withColumnRenamed("dst", "node"), "node", "left_semi").select("component").distinct(), "component", "left_semi").select(F.col("node").alias("src"))
+        drawn = cut(drawn.join(alive, "src", "left_semi"))
         closed = doubling_closure(drawn.select("src", "dst")).facts
         good = closed.join(known, "dst", "left_semi").select("src").distinct()
         new = cut(grown.union(drawn.join(good, "src", "left_semi").select(F.col("h0").alias("a0"), F.col("h1").alias("a1"))).distinct())

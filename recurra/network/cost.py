@@ -71,6 +71,13 @@ def hub_files(ledger: DataFrame, hubs: int) -> DataFrame:
     return up.union(down)
 
 
+def task_seconds(log) -> dict[str, float]:
+    """Seconds of a run's rounds against the rows that went in and out of them, the surrogate for rented time."""
+    rows = sum(r["candidates"] + r["fresh"] for r in log.rows)
+    seconds = sum(r["seconds"] for r in log.rows)
+    return {"seconds": seconds, "rows": rows, "seconds_per_row": seconds / rows if rows else 0.0}
+
+
 def checkpoint_interval(nodes: int, p_fail: float, target: float) -> float:
     """Supersteps between checkpoints so that a failure falls between them with probability ``target`` at most."""
     return math.log1p(-target) / (nodes * math.log1p(-p_fail))

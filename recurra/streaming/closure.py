@@ -58,11 +58,14 @@ class GrowingClosure:
         level.coalesce(max(1, total // 1_000_000)).write.mode("overwrite").parquet(f"{self.path}/batch={batch}")
         return total
 
-    def follow(self, source: str, checkpoint: str, per_batch: int = 1) -> None:
-        """Read edge files as they arrive, until none is left."""
+    def follow(self, source: str, checkpoint: str, per_batch: int = 1, interval: str | None = None):
+        """Read edge files until none is left; with an ``interval`` ("30 seconds") go on and return the running query."""
         stream = self.spark.readStream.schema(EDGE).option("maxFilesPerTrigger", per_batch).parquet(source)
-        query = stream.writeStream.foreachBatch(lambda df, n: (self.add(df, n), None)[1]).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
-        query.awaitTermination()
+        writer = stream.writeStream.foreachBatch(lambda df, n: (self.add(df, n), None)[1]).option("checkpointLocation", checkpoint)
+        if interval:
+            return writer.trigger(processingTime=interval).start()
+        writer.trigger(availableNow=True).start().awaitTermination()
+        return None
 
 
 def events_stream(spark: SparkSession, source: str, per_batch: int = 1) -> DataFrame:

@@ -158,3 +158,26 @@ def test_plan_has_no_cartesian_product(spark, sf):
     e = graphs.part_dag(spark, sf)
     text = compose(e, e)._jdf.queryExecution().toString()
     assert "CartesianProduct" not in text and "BroadcastNestedLoopJoin" not in text
+
+
+def test_salted_composition(spark):
+    from recurra.closure.methods import compose, compose_salted
+
+    e = frame(spark, [*MICRO["hub"][0], *[(a + 100, b + 100) for a, b in MICRO["diamond"][0]]])
+    plain, salted = (sorted(tuple(r) for r in f.collect()) for f in (compose(e, e), compose_salted(e, e, heavy=50, salts=3)))
+    assert plain == salted and len(plain) == 102
+
+
+def test_durable_fixpoint_resumes(spark, sf, tmp_path):
+    from recurra.closure.methods import compose
+    from recurra.runtime import durable
+
+    e, path = graphs.turn_next(spark, sf), str(tmp_path / "run")
+    step = lambda new, known: compose(new, e)
+    with pytest.raises(RuntimeError):
+        durable.run(spark, path, lambda: e, step, ["src", "dst"], max_rounds=3)
+    assert durable.committed(spark, path) == [0, 1, 2, 3]
+    facts, made = durable.run(spark, path, lambda: e, step, ["src", "dst"])
+    assert facts.count() == 191 and made == 4
+    assert durable.run(spark, path, lambda: e, step, ["src", "dst"])[1] == 0
+    assert [r.facts for r in durable.sizes(spark, path).collect()][-1] == 0
