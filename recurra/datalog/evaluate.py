@@ -17,7 +17,7 @@ from recurra.datalog.ir import Atom, Const, Expr, Program, ProgramError, Rule, V
 from recurra.model import COUNT
 from recurra.operators.components import components
 from recurra.runtime.loop import Levels, RoundLog, advance
-from recurra.runtime.storage import cut
+from recurra.runtime.storage import cut, small
 
 GUARD = 10_000
 
@@ -319,6 +319,7 @@ def evaluate_contract(program: Program, tables: dict[str, DataFrame], name: str,
     recursive = [r for r in program.rules if any(a.name == name for a in r.body)]
     proved, stages = cut(union(basis).distinct()), 0
     domain = cut(proved.select(F.explode(F.array("a0", "a1")).alias("v")).distinct())
+    domain_size = domain.count()
     code = lambda a, b: F.xxhash64(a, b)
     while True:
         stages += 1
@@ -332,14 +333,15 @@ def evaluate_contract(program: Program, tables: dict[str, DataFrame], name: str,
                 others = Rule(r.head, tuple(a for i, a in enumerate(r.body) if i != j), r.guards)
                 rows = body_join(others, lambda i, a: grown if a.name == name else tables[a.name])
                 for v in {*open_.variables, *r.head.variables} - set(rows.columns):
-                    rows = rows.crossJoin(F.broadcast(domain.select(F.col("v").alias(v))))  # the cap below bounds it
+                    if rows.count() * domain_size > cap:
+                        raise ProgramError(f"more than {cap} implication edges")
+                    rows = rows.crossJoin(small(domain.select(F.col("v").alias(v))))
                 term = lambda t: F.lit(t.value) if isinstance(t, Const) else F.col(t.name)
                 h, g = [term(t) for t in r.head.terms], [term(t) for t in open_.terms]
                 edges.append(rows.select(h[0].alias("h0"), h[1].alias("h1"), code(*h).alias("src"), code(*g).alias("dst")))
-        drawn = union(edges)
-        if drawn.limit(cap + 1).count() > cap:
+        drawn = cut(union(edges).distinct())
+        if drawn.count() > cap:
             raise ProgramError(f"more than {cap} implication edges")
-        drawn = cut(drawn.distinct())
         known = grown.select(code(F.col("a0"), F.col("a1")).alias("dst")).distinct()
         # Parts of the implication graph without a proved fact cannot prove anything.
         part = cut(components(drawn.select("src", "dst")))
