@@ -26,7 +26,7 @@ FALLBACK = "piece_bpe_32k.model"
 SYMBOLS = "#*$%&|<>"
 LEAST_WORDS = 50
 MOST_REPEATED = 50  # per cent
-WIDTH = 6.0
+WIDTH = 5.0
 LEAST = 100
 #: Bin width of each measure, and its least robust deviation.
 FLOOR = {"chars_per_token": 0.03, "byte_share": 0.01, "entropy": 0.01}
@@ -175,7 +175,11 @@ def judged(measured: DataFrame, fitted: tuple[DataFrame, DataFrame], m: str = "m
     inside = F.lit(True)
     for b in BINS:
         low, high = (F.coalesce(f"{b}_{c}", f"all_{b}_{c}") for c in ("low", "high"))
-        inside &= F.coalesce(F.col(f"row.{m}.{b}").between(low, high), F.lit(True))
+        within = F.col(f"row.{m}.{b}").between(low, high)
+        if b == "chars_per_token":  # passages in another language change the token length too, but raise the entropy
+            e_low, e_high = (F.coalesce(f"entropy_{c}", f"all_entropy_{c}") for c in ("low", "high"))
+            within |= F.col(f"row.{m}.entropy") > (e_low + e_high) / 2
+        inside &= F.coalesce(within, F.lit(True))
     failed = base_failed(f"row.{m}.")
     return rows.select("row.*", F.struct(failed.alias("base_failed"), (~failed & inside).alias("kept")).alias("verdict")).withColumn(m, F.col(m).withField("base_failed", F.col("verdict.base_failed")).withField("kept", F.col("verdict.kept"))).drop("verdict")
 
