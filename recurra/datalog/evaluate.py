@@ -17,7 +17,7 @@ from recurra.datalog.ir import Atom, Const, Expr, Program, ProgramError, Rule, V
 from recurra.model import COUNT
 from recurra.operators.components import components
 from recurra.runtime.loop import Levels, RoundLog, advance
-from recurra.runtime.storage import cut, small
+from recurra.runtime.storage import cut
 
 GUARD = 10_000
 
@@ -311,7 +311,8 @@ def evaluate_contract(program: Program, tables: dict[str, DataFrame], name: str,
 
     A stage applies all rules once, draws an edge from a head to its only unproved subgoal for every instance whose other
     subgoals are proved, closes those edges by doubling, and proves every head that reaches a proved fact. Unproved subgoals
-    range over the values that occur in that argument; more than ``cap`` edges are refused.
+    range over the values that some chain of base facts joins to a bound one, since no rule body falls apart; more than
+    ``cap`` edges are refused.
     """
     if program.derived != {name} or program.arity[name] != 2:
         raise ProgramError("contraction takes one derived predicate with two arguments")
@@ -319,7 +320,10 @@ def evaluate_contract(program: Program, tables: dict[str, DataFrame], name: str,
     recursive = [r for r in program.rules if any(a.name == name for a in r.body)]
     proved, stages = cut(union(basis).distinct()), 0
     domain = cut(proved.select(F.explode(F.array("a0", "a1")).alias("v")).distinct())
-    domain_size = domain.count()
+    spell = lambda c: F.xxhash64(F.col(c).cast("string"))
+    met = [df.select(spell(df.columns[0]).alias("src"), spell(c).alias("dst")) for df in tables.values() for c in df.columns]
+    kin = cut(components(union(met)))
+    domain = cut(domain.withColumn("node", spell("v")).join(kin, "node").select("v", "component"))
     code = lambda a, b: F.xxhash64(a, b)
     while True:
         stages += 1
@@ -333,9 +337,8 @@ def evaluate_contract(program: Program, tables: dict[str, DataFrame], name: str,
                 others = Rule(r.head, tuple(a for i, a in enumerate(r.body) if i != j), r.guards)
                 rows = body_join(others, lambda i, a: grown if a.name == name else tables[a.name])
                 for v in {*open_.variables, *r.head.variables} - set(rows.columns):
-                    if rows.count() * domain_size > cap:
-                        raise ProgramError(f"more than {cap} implication edges")
-                    rows = rows.crossJoin(small(domain.select(F.col("v").alias(v))))
+                    bound = next(c for c in rows.columns if c in {*open_.variables, *r.head.variables})
+                    rows = rows.withColumn("node", spell(bound)).join(kin, "node").join(domain.select(F.col("v").alias(v), "component"), "component").drop("node", "component")
                 term = lambda t: F.lit(t.value) if isinstance(t, Const) else F.col(t.name)
                 h, g = [term(t) for t in r.head.terms], [term(t) for t in open_.terms]
                 edges.append(rows.select(h[0].alias("h0"), h[1].alias("h1"), code(*h).alias("src"), code(*g).alias("dst")))

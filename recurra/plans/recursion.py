@@ -9,14 +9,15 @@ from pyspark.sql import functions as F
 
 from recurra import baselines, bsp, dataflow, endgame, iterate, migrate, prefix
 from recurra.closure import derivations
-from recurra.closure.methods import balanced_closure, distances, doubling_closure, linear_closure, naive_closure, nonlinear_closure, reach_from
-from recurra.closure.strong import auto, condensed_closure, strong_components
+from recurra.closure.methods import balanced_closure, compose, compose_salted, distances, doubling_closure, linear_closure, naive_closure, nonlinear_closure, reach_from
+from recurra.closure.strong import auto, condensed_closure, strong_components, symmetrize
 from recurra.datalog import analyze, evaluate, ir, shares
 from recurra.functions.hashing import bucket, hash32, sql_bucket, sql_hash32
 from recurra.network import cost
 from recurra.network.policies import Fault, FileSize, GlobalTotal, Interval, Rounds, SenderTotal
 from recurra.network.tasks import run_counting_network, run_fused_network, run_pair_network
 from recurra.operators.components import components
+from recurra.runtime import durable
 from recurra.runtime.storage import shared_dir
 from recurra.sources import graph_sql as sql
 from recurra.sources import graphs
@@ -505,3 +506,46 @@ add("mr_difference", lambda s, d: baselines.mr_difference(graphs.table(s, d, "cu
 add("mr_join", lambda s, d: baselines.mr_join(graphs.table(s, d, "orders").select("o_orderkey", F.col("o_custkey").alias("c_custkey")), graphs.table(s, d, "customer").select("c_custkey", "c_name"), "c_custkey"), "SELECT o_custkey AS c_custkey, o_orderkey, c_name FROM orders JOIN customer ON c_custkey = o_custkey")
 add("mr_group", lambda s, d: baselines.mr_group(graphs.table(s, d, "lineitem"), ["l_returnflag"], F.count("*").alias("n"), F.max("l_quantity").alias("most")), "SELECT l_returnflag, count(*) AS n, max(l_quantity) AS most FROM lineitem GROUP BY ALL")
 add("hash_values", lambda s, d: graphs.table(s, d, "customer").select("c_custkey", hash32(F.col("c_custkey")).alias("h")), f"SELECT c_custkey, {sql_hash32('c_custkey')} AS h FROM customer")
+
+
+# Bounded, durable and salted forms, generic map-reduce, recovery reports.
+add("tc_bounded_turns", on("turn_next", lambda e: linear_closure(e, max_rounds=2).facts), f"SELECT src, dst FROM ({sql.CHAINS['turn_next']}) WHERE dst - src <= 3")
+add("tc_symmetric_handoff", on("handoff", lambda e: doubling_closure(symmetrize(e)).facts), f"WITH RECURSIVE g AS ({G['handoff']}), e AS (SELECT src, dst FROM g UNION SELECT dst, src FROM g), p(x, y) AS (SELECT src, dst FROM e UNION SELECT p.x, e.dst FROM p JOIN e ON p.y = e.src) SELECT x AS src, y AS dst FROM p")
+add("compose_salted_parts", on("part_dag", lambda e: compose_salted(e, e, heavy=20, salts=4).groupBy("src", "dst").agg(F.count("*").alias("m"))), f"SELECT a.src, b.dst, count(*) AS m FROM ({G['part_dag']}) a JOIN ({G['part_dag']}) b ON a.dst = b.src GROUP BY ALL")
+
+
+@query("durable_turns", sql.CHAINS["turn_next"])
+def durable_turns(spark: SparkSession, sf: str) -> DataFrame:
+    """A closure whose rounds are stored: stopped after two rounds, then resumed."""
+    from uuid import uuid4
+
+    path, e = f"{shared_dir(spark)}/recurra-{uuid4().hex}", graphs.turn_next(spark, sf)
+    step = lambda new, known: compose(new, e)
+    try:
+        durable.run(spark, path, lambda: e, step, ["src", "dst"], max_rounds=2)
+    except RuntimeError:
+        pass
+    return durable.run(spark, path, lambda: e, step, ["src", "dst"])[0]
+
+
+@query("mr_generic", "SELECT l_returnflag AS flag, sum(l_linenumber)::BIGINT AS total FROM lineitem GROUP BY 1")
+def mr_generic(spark: SparkSession, sf: str) -> DataFrame:
+    """The two-phase job with a mapper of batches that sums before the shuffle and a reducer of keys."""
+    import pyarrow as pa
+
+    def mapper(batch):
+        yield pa.RecordBatch.from_pandas(batch.to_pandas().groupby("flag", as_index=False)["n"].sum(), preserve_index=False)
+
+    def reducer(table):
+        return pa.table({"flag": table.column("flag").slice(0, 1), "total": [sum(table.column("n").to_pylist())]})
+
+    line = graphs.table(spark, sf, "lineitem").select(F.col("l_returnflag").alias("flag"), F.col("l_linenumber").cast("long").alias("n"))
+    return baselines.map_reduce(line, mapper, "flag string, n long", "flag", reducer, "flag string, total long")
+
+
+@query("recovery_report_turns")
+def recovery_report_turns(spark: SparkSession, sf: str) -> DataFrame:
+    """What each recovery mode resends, suppresses, drops or redoes for the same two failures."""
+    e = graphs.turn_next(spark, sf)
+    rows = [(m, k, v) for m in ("idempotent", "master", "recipient", "rollback", "restart") for k, v in sorted(run_pair_network(e, 2, 2, faults=FAULTS, recovery=m).recovery.items())]
+    return spark.createDataFrame(rows, "mode string, measure string, value long")
