@@ -23,6 +23,7 @@ from recurra.llm.common import fresh_name, text_or_empty
 from recurra.runtime.storage import cut
 
 PRECISION = 0.9
+CALIBRATE = 20  # held-out candidates of a kind that a threshold of its own half needs
 BASE = ("email", "ip", "card", "phone")
 #: The base patterns, written so that they match the same spans in linear time.
 BASE_PATTERNS = {
@@ -151,7 +152,7 @@ def cells(found: DataFrame, id_col: str = "doc_id") -> DataFrame:
 
 
 def learn(found: DataFrame, precision: float = PRECISION, id_col: str = "doc_id") -> tuple[Boosted, dict[int, float]]:
-    """Trees fitted on one half of the documents and a threshold per kind from the other.
+    """Trees fitted on one half of the documents and a threshold per kind from the other, or from both where that has few.
 
     What reaches the driver are counts by feature combination: at most 2 * 10 * 21 * 5 * 5 * 8 * 5 * 5 of them, whatever the rows.
     """
@@ -166,8 +167,13 @@ def learn(found: DataFrame, precision: float = PRECISION, id_col: str = "doc_id"
     else:
         held = ~first
     model = fit(x[first], positive[first], negative[first])
-    score = model.margin(x)
-    return model, {k: threshold(score[held & (x[:, 0] == k)], positive[held & (x[:, 0] == k)], negative[held & (x[:, 0] == k)], precision) for k in range(len(KINDS))}
+    score, least = model.margin(x), {}
+    for k in range(len(KINDS)):
+        own = x[:, 0] == k
+        if (positive + negative)[own & held].sum() >= CALIBRATE:
+            own &= held
+        least[k] = threshold(score[own], positive[own], negative[own], precision)
+    return model, least
 
 
 def margin(model: Boosted, x: Column) -> Column:

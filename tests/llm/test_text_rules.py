@@ -112,3 +112,9 @@ def test_model_is_a_distribution():
     rows = rng.integers(0, lm_scoring.TABLE, size=(50, lm_scoring.KINDS)) + np.arange(lm_scoring.KINDS) * lm_scoring.TABLE
     p = lm_scoring.Workspace().probabilities(w, np.zeros(lm_scoring.CLASSES, np.float32), rows)
     assert np.allclose(p.sum(axis=1), 1, atol=1e-5)
+
+
+def test_further_kinds_are_added_and_plain_text_is_left(spark):
+    rows = [(1, "my ssn 123-45-6789 ok"), (2, "call (212) 555-0000 now"), (3, "jane.doe (at) mail (dot) org"), (4, "DE89 3704 0044 0532 0130 00 iban"), (5, 'key = "04dbebab91ab85687d33eeaaf9ac699e1188f962"'), (6, "plain words"), (7, "in 1999, 12 of 2500 votes")]
+    got = {r.doc_id: [s.kind for s in r.spans] for r in pii.detect(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert got == {1: ["social"], 2: ["national_phone"], 3: ["written_email"], 4: ["iban"], 5: ["secret"], 6: [], 7: []}
