@@ -6,6 +6,8 @@ Every loop of the engine materialises its state with :func:`cut`. The folder is
 
 from __future__ import annotations
 
+import atexit
+import shutil
 import tempfile
 from uuid import uuid4
 
