@@ -12,6 +12,8 @@ word sequence as one shingle. Repeated rows share a component. No rows give no r
 
 from __future__ import annotations
 
+from collections.abc import Callable
+
 import numpy as np
 import pyarrow as pa
 import xxhash
@@ -67,7 +69,7 @@ def entries(max_bits: int) -> tuple[Column, int]:
         exact.append((part, F.lit(0)))
         if s < segments - 1 or max_bits % 2:
             for i in range(b - a):
-                left_out.append((part.bitwiseAND(F.lit(~(1 << i))), F.shiftrightunsigned(part, i).bitwiseAND(F.lit(1)).cast("int")))
+                left_out.append((part.bitwiseAND(F.lit(~(1 << i) if i < 63 else (1 << 63) - 1)), F.shiftrightunsigned(part, i).bitwiseAND(F.lit(1)).cast("int")))
     rows = [F.struct(F.lit(k).alias("entry"), v.alias("bits"), bit.alias("bit")) for k, (v, bit) in enumerate(exact + left_out)]
     return F.array(*rows), len(exact)
 
@@ -75,22 +77,23 @@ def entries(max_bits: int) -> tuple[Column, int]:
 def links(fps: DataFrame, max_bits: int = MAX_BITS, cap: int = CAP) -> DataFrame:
     """(a, b) pairs of distinct fingerprints within ``max_bits`` that connect everything that is linked.
 
-    Entries with up to ``cap`` members give all their pairs. The fingerprints of larger entries are joined to the least
-    fingerprint around each value that differs by one bit (two bits apart at most), which loses no connection.
+    Entries with up to ``cap`` members give all their pairs. For two bits, the fingerprints of larger entries are joined to
+    the least fingerprint around each value that differs by one bit (two bits apart at most), which loses no connection;
+    for other numbers of bits they give all their pairs too.
     """
-    if max_bits != 2:
-        raise ValueError("entries above the cap are settled exactly for two bits")
     array, exact = entries(max_bits)
     index = fps.select("fp").distinct().select("fp", F.explode(array).alias("e")).select("fp", "e.*")
     full = index.groupBy("entry", "bits").agg(F.count("*").alias("n"), F.min("bit").alias("low"), F.max("bit").alias("high"))
     full = full.where((F.col("n") > 1) & ((F.col("entry") < exact) | (F.col("low") < F.col("high")))).select("entry", "bits", "n")
     met = cut(index.join(full, ["entry", "bits"]))
-    small = met.where(F.col("n") <= cap)
+    small = met.where(F.col("n") <= cap) if max_bits == 2 else met
     a, b = small.alias("a"), small.alias("b")
     near = F.bit_count(F.col("a.fp").bitwiseXOR(F.col("b.fp"))) <= max_bits
     pairs = a.join(b, (F.col("a.entry") == F.col("b.entry")) & (F.col("a.bits") == F.col("b.bits")) & (F.col("a.fp") < F.col("b.fp")) & near)
     pairs = pairs.select(F.col("a.fp").alias("a"), F.col("b.fp").alias("b"))
-    return pairs.union(around(met.where(F.col("n") > cap).select("fp").distinct())).distinct()
+    if max_bits == 2:
+        pairs = pairs.union(around(met.where(F.col("n") > cap).select("fp").distinct()))
+    return pairs.distinct()
 
 
 def around(fps: DataFrame) -> DataFrame:
@@ -112,11 +115,11 @@ def near_duplicates(docs: DataFrame, shingle: int = SHINGLE, max_bits: int = MAX
     return marked.join(named, "fp").select(id_col, "fp", "component_id")
 
 
-def one_of_each(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", **names: int) -> DataFrame:
-    """One row of each component of ``docs``, that with the least doc_id (null last, then by text hash), columns as they are."""
+def one_of_each(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", find: Callable[..., DataFrame] = near_duplicates, **names: float) -> DataFrame:
+    """One row of each component that ``find`` gives of ``docs``, that with the least doc_id (null last, then by text hash), columns as they are."""
     key = fresh_name(docs.columns, "key")
     rows = docs.withColumn(key, F.struct(F.col(id_col).isNull().alias("none"), F.col(id_col).alias("id"), F.xxhash64(text_col).alias("h")))
-    found = near_duplicates(rows, id_col=key, text_col=text_col, **names)
+    found = find(rows, id_col=key, text_col=text_col, **names)
     first = cut(found.where(F.col(key) == F.col("component_id")).select(F.col(f"{key}.none").alias("_none"), F.col(f"{key}.id").alias("_id"), F.col(f"{key}.h").alias("_h")))
     same = (F.col(f"{key}.h") == F.col("_h")) & F.col(f"{key}.id").eqNullSafe(F.col("_id"))
     kept = rows.join(first, same, "left_semi")

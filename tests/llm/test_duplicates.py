@@ -5,7 +5,7 @@ import duckdb
 import numpy as np
 import pytest
 
-from recurra.llm import embedding_dups, simhash, substring_dedup
+from recurra.llm import embedding_dups, near_copies, simhash, substring_dedup
 from tests.llm.conftest import prose
 
 
@@ -68,6 +68,37 @@ def test_near_duplicates_and_one_of_each(spark, odd, odd_wide, odd_rows, nothing
     assert simhash.near_duplicates(nothing).collect() == [] and simhash.one_of_each(nothing).collect() == []
 
 
+@pytest.mark.parametrize("bits", [1, 3, 5])
+def test_links_take_any_number_of_bits(spark, bits):
+    rng = random.Random(bits)
+    seeds = [rng.getrandbits(63) for _ in range(12)]
+    fps = sorted({s ^ sum(1 << b for b in rng.sample(range(62), rng.randrange(bits + 2))) for s in seeds for _ in range(12)})
+    got = {(r.a, r.b) for r in simhash.links(spark.createDataFrame([(v,) for v in fps], "fp long"), bits, cap=4).collect()}
+    assert got == {(a, b) for i, b in enumerate(fps) for a in fps[:i] if bin(a ^ b).count("1") <= bits}
+
+
+@pytest.mark.parametrize("cap", [3, 16])
+def test_pipeline_drops_copies_from_similarity_four_fifths_on(spark, cap):
+    rng, rows = random.Random(5), []
+    for k in range(8):
+        base = prose(900 + k, 200).split()
+        for i in range(12):
+            words = list(base)
+            for at in rng.sample(range(200), i // 2):
+                words[at] = f"new{k}x{i}x{at}"
+            rows.append((len(rows), " ".join(words)))
+    grams = [{tuple(w[i : i + 5]) for i in range(len(w) - 4)} for w in (t.lower().split() for _, t in rows)]
+    near = [(i, j) for i in range(len(rows)) for j in range(i) if len(grams[i] & grams[j]) >= 0.8 * len(grams[i] | grams[j])]
+    root = roots(len(rows), near)
+    assert len(near) > len(simhash.links(simhash.fingerprints(spark.createDataFrame(rows, "doc_id long, text string"))).collect())
+    got = near_copies.near_copies(spark.createDataFrame(rows, "doc_id long, text string"), cap=cap).collect()
+    assert {r.doc_id: r.component_id for r in got} == dict(enumerate(root))
+    import corpus_pipeline
+
+    kept = dict(corpus_pipeline.STAGES)["simhash"](spark, spark.createDataFrame(rows, "doc_id long, text string"), "").collect()
+    assert {r.doc_id for r in kept} == set(root)
+
+
 def brute_vectors(rows, threshold=0.98):
     fit = [(i, np.array(v, float), lab) for i, (_, v, lab) in enumerate(rows) if lab is not None and v and all(x is not None and np.isfinite(x) for x in v) and np.linalg.norm(np.array(v, float))]
     n, pairs = [0] * len(rows), []
