@@ -1,8 +1,8 @@
 """Licence scans by sentence rules, in DataFrame operations only.
 
-A text is cut into sentences at line ends and after closing punctuation; sentences are normalised (lower case, letters,
-digits and dots, single spaces) and mapped to identifiers of known licence sentences. The identifiers of a document, in
-order, are matched against ordered rules: a rule holds when its identifiers occur in order with nothing but known sentences
+Texts and known licence sentences are normalised alike (lower case, letters, digits and dots, single spaces), with a mark at
+each line end, comma, parenthesis and closing punctuation. A known sentence is found between two marks, whatever marks lie
+within it, so lines may be wrapped anywhere. The identifiers of a document's sentences, in order, are matched against ordered rules: a rule holds when its identifiers occur in order with nothing but known sentences
 between; the first rule that holds names the licence, and all that hold are listed.
 
 Null texts and texts without a known sentence have no licence. Every row gives one row. No rows give no rows.
@@ -10,6 +10,8 @@ Null texts and texts without a known sentence have no licence. Every row gives o
 
 from __future__ import annotations
 
+import re
+
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -54,22 +56,40 @@ RULES = (
     ("CC0-1.0", ("cc0",)),
     ("Proprietary", ("all_rights",)),
 )
-CUT = r"\n|[.!?;:][ \t\r]+"
+#: Further sentences and rules of the standard texts, which the SQL of the test tables' notices leaves out.
+STANDARD = {
+    "ccby4_full": "this work is licensed under a creative commons attribution 4.0 international license",
+    "ccbysa4_full": "this work is licensed under a creative commons attribution sharealike 4.0 international license",
+    "ccbync4_full": "this work is licensed under a creative commons attribution noncommercial 4.0 international license",
+}
+STANDARD_RULES = (("CC-BY-NC-4.0", ("ccbync4_full",)), ("CC-BY-SA-4.0", ("ccbysa4_full",)), ("CC-BY-4.0", ("ccby4_full",)))
+#: Replacements that normalise a lower-case text between two marks.
+STEPS = ((r"[\n\r:;!?,()]+|\.+(?![a-z0-9.])|(?<![a-z0-9.])\.+", " | "), (r"[^a-z0-9.|]+", " "), (r"(?: *\|)+ *", " | "))
 #: A text without one of these holds no known sentence.
 HINTS = "licen|permi|rights reserved|public domain|free software|version 3|redistribution|copy of|copyright|warranty"
 
 
-def normal(sentence: Column) -> Column:
-    plain = F.regexp_replace(F.lower(sentence), r"[^a-z0-9.]+", " ")
-    return F.regexp_replace(plain, r"^[ .]+|[ .]+$", "")
+def normal(text: Column) -> Column:
+    plain = F.concat(F.lit("|"), F.lower(text), F.lit("|"))
+    for pattern, by in STEPS:
+        plain = F.regexp_replace(plain, pattern, by)
+    return plain
+
+
+def words_of(sentence: str) -> list[str]:
+    """The words of a known sentence by the same steps."""
+    for pattern, by in STEPS:
+        sentence = re.sub(pattern, by, sentence.lower())
+    return sentence.replace("|", " ").split()
 
 
-def sentence_ids(text: Column, sentences: dict[str, str] = SENTENCES) -> Column:
+def sentence_ids(text: Column, sentences: dict[str, str] = SENTENCES | STANDARD) -> Column:
     """Identifiers of the known sentences of a text, in order."""
-    known = F.create_map(*(F.lit(x) for name, s in sentences.items() for x in (s, name)))
-    most = max(map(len, sentences.values())) * 2
-    parts = F.filter(F.split(text, CUT), lambda s: (F.length(s) > 8) & (F.length(s) <= most))
-    return F.filter(F.transform(parts, lambda s: F.element_at(known, normal(s))), lambda x: x.isNotNull())
+    words = {name: words_of(s) for name, s in sentences.items()}
+    known = F.create_map(*(F.lit(x) for name, w in words.items() for x in (" ".join(w), name)))
+    every = "|".join(r"(?: \|)? ".join(map(re.escape, w)) for w in sorted(words.values(), key=len, reverse=True))
+    found = F.regexp_extract_all(normal(text), F.lit(rf"(?<= \| )(?:{every})(?= \|)"), F.lit(0))
+    return F.transform(found, lambda s: F.element_at(known, F.regexp_replace(s, r" \|", "")))
 
 
 def holds(ids: Column, rule: tuple[str, ...]) -> Column:
@@ -77,10 +97,10 @@ def holds(ids: Column, rule: tuple[str, ...]) -> Column:
     return ids.rlike("(^|,)" + "(,[a-z0-9_]+)*,".join(rule) + "(,|$)")
 
 
-def scan(docs: DataFrame, sentences: dict[str, str] = SENTENCES, rules: tuple = RULES, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def scan(docs: DataFrame, sentences: dict[str, str] = SENTENCES | STANDARD, rules: tuple = RULES + STANDARD_RULES, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(doc_id, license, licenses, sentence_ids, n_sentences); one narrow pass, no shuffle."""
     text = F.col(text_col).cast("string")
-    found = F.when(F.coalesce(F.lower(text).rlike(HINTS), F.lit(False)), sentence_ids(text, sentences)).otherwise(F.array().cast("array<string>"))
+    found = F.when(F.coalesce(F.lower(text).rlike(HINTS.replace(" ", "[^a-z0-9]+")), F.lit(False)), sentence_ids(text, sentences)).otherwise(F.array().cast("array<string>"))
     rows = docs.select(F.col(id_col), found.alias("_ids")).select(id_col, F.concat_ws(",", "_ids").alias("sentence_ids"), F.size("_ids").cast("long").alias("n_sentences"))
     ids = F.col("sentence_ids")
     every = F.array_distinct(F.filter(F.array(*(F.when(holds(ids, r), F.lit(name)) for name, r in rules)), lambda x: x.isNotNull()))

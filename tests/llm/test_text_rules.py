@@ -1,6 +1,7 @@
 import hashlib
 import math
 import re
+import textwrap
 import zlib
 from collections import Counter
 
@@ -82,6 +83,24 @@ def test_licences(spark, sf):
     assert Counter((r.doc_id, r.license, r.licenses, r.sentence_ids, r.n_sentences) for r in license_scan.query(spark, sf).collect()) == want
 
 
+def test_licences_in_wrapped_standard_texts(spark):
+    texts = {
+        "Apache-2.0": 'Licensed under the Apache License, Version 2.0 (the "License"); you may not use this file except in compliance with the License. You may obtain a copy of the License at',
+        "MIT": 'Permission is hereby granted, free of charge, to any person obtaining a copy of this software and associated documentation files (the "Software"), to deal in the Software without restriction. The above copyright notice and this permission notice shall be included in all copies or substantial portions of the Software.',
+        "GPL-3.0-or-later": "This program is free software: you can redistribute it and/or modify it under the terms of the GNU General Public License as published by the Free Software Foundation, either version 3 of the License, or (at your option) any later version.",
+        "MPL-2.0": "This Source Code Form is subject to the terms of the Mozilla Public License, v. 2.0. If a copy of the MPL was not distributed with this file, You can obtain one at https://mozilla.org/MPL/2.0/.",
+        "BSD-2-Clause": "Redistribution and use in source and binary forms, with or without modification, are permitted provided that the following conditions are met: 1. Redistributions of source code must retain the above copyright notice, this list of conditions and the following disclaimer.",
+        "CC-BY-SA-4.0": "This work is licensed under a Creative Commons Attribution-ShareAlike 4.0 International License.",
+        "Proprietary": "Copyright 2020 Someone. All rights reserved.",
+    }
+    rows = [(f"{name} {width} {lead}", textwrap.fill(t, width, initial_indent=lead, subsequent_indent=lead)) for name, t in texts.items() for width in (30, 72, 1000) for lead in ("", " * ", "# ")]
+    got = license_scan.scan(spark.createDataFrame(rows, "doc_id string, text string")).collect()
+    assert [(r.doc_id, r.license) for r in got if r.license != r.doc_id.split(" ")[0]] == []
+    known = license_scan.SENTENCES | license_scan.STANDARD
+    own = license_scan.scan(spark.createDataFrame(list(known.items()), "doc_id string, text string")).collect()
+    assert {r.doc_id: r.sentence_ids for r in own} == {name: name for name in known}
+
+
 def test_language_model_base_and_gain(spark):
     sf = "/root/testdata/sf0.01"
     texts = {r.doc_id: r.text for r in spark.read.parquet(f"{sf}/documents.parquet").collect()}
