@@ -1,8 +1,9 @@
 """Connected components by hooking and shortcutting on a parent table.
 
 Each round every node hooks itself and its parent to the least grandparent among its neighbours and then jumps to its own
-grandparent, so paths shrink geometrically and the number of rounds is logarithmic. State is one row per node, never a
-group: hubs are dealt out by Spark's skew join because both join sides come from storage.
+grandparent, so paths shrink geometrically and the number of rounds is logarithmic. State is one row per node, never a group.
+A hub, and the root that a settled component has in common, would be one join key with as many rows as the component: keys
+above a share of all rows are counted and their rows dealt over salts, so a join's largest task holds about that share.
 """
 
 from __future__ import annotations
@@ -12,6 +13,9 @@ from pyspark.sql import functions as F
 
 from recurra.runtime.storage import cut
 
+SHARE = 256  # a key with more than this part of all rows is dealt out; at most so many keys can be
+LEAST = 64
+
 
 def components(edges: DataFrame, src: str = "src", dst: str = "dst", max_rounds: int = 64) -> DataFrame:
     """(node, component) for every end of an edge; ``component`` is the least node of the connected component.
@@ -20,11 +24,16 @@ def components(edges: DataFrame, src: str = "src", dst: str = "dst", max_rounds:
     """
     ends = edges.select(F.col(src).alias("u"), F.col(dst).alias("v")).where("u is not null and v is not null")
     links = cut(ends.union(ends.select(F.col("v").alias("u"), F.col("u").alias("v"))).distinct())
-    parent = cut(links.groupBy(F.col("u").alias("node")).agg(F.least(F.col("node"), F.min("v")).alias("up")))
-    total = _weight(parent)
+    first = cut(links.groupBy(F.col("u").alias("node")).agg(F.least(F.col("node"), F.min("v")).alias("up"), F.count("*").alias("degree")))
+    rows, widest = first.agg(F.coalesce(F.sum("degree"), F.lit(0)), F.coalesce(F.max("degree"), F.lit(0))).first()
+    hubs = heavy(links, "v", max(LEAST, rows // SHARE)) if widest > max(LEAST, rows // SHARE) else None
+    parent = first.select("node", "up")
+    total, nodes, most = _weight(parent)
     for _ in range(max_rounds):
-        nxt = cut(_round(links, parent))
-        now = _weight(nxt)
+        limit = max(LEAST, nodes // SHARE)
+        roots = heavy(parent, "up", limit) if most > limit else None
+        nxt = cut(_round(links, hubs, parent, roots))
+        now, _, most = _weight(nxt)
         parent = nxt
         if now == total:
             return parent.select("node", F.col("up").alias("component"))
@@ -32,11 +41,23 @@ def components(edges: DataFrame, src: str = "src", dst: str = "dst", max_rounds:
     raise RuntimeError(f"components did not settle in {max_rounds} rounds")
 
 
-def _round(links: DataFrame, parent: DataFrame) -> DataFrame:
-    grand = parent.alias("p").join(parent.alias("g"), F.col("p.up") == F.col("g.node")).select(
-        F.col("p.node").alias("node"), F.col("p.up").alias("up"), F.col("g.up").alias("top")
-    )
-    best = links.join(grand.select(F.col("node").alias("v"), "top"), "v").groupBy("u").agg(F.min("top").alias("best"))
+def heavy(rows: DataFrame, key: str, limit: int) -> DataFrame:
+    """(key, salts) of the keys with more than ``limit`` rows: fewer than all rows divided by ``limit``."""
+    return cut(rows.groupBy(key).agg(F.count("*").alias("n")).where(F.col("n") > limit).select(key, F.ceil(F.col("n") / limit).cast("int").alias("salts")))
+
+
+def lookup(rows: DataFrame, key: str, table: DataFrame, keys: DataFrame | None, by: str) -> DataFrame:
+    """``rows`` joined with ``table``, which holds each value of ``key`` once; rows of the heavy ``keys`` are dealt by ``by``."""
+    if keys is None:
+        return rows.join(table, key)
+    dealt = rows.join(F.broadcast(keys), key, "left").withColumn("salt", F.coalesce(F.pmod(F.xxhash64(by), F.col("salts")).cast("int"), F.lit(0))).drop("salts")
+    copied = table.join(F.broadcast(keys), key, "left").withColumn("salt", F.explode(F.sequence(F.lit(0), F.coalesce("salts", F.lit(1)) - 1))).drop("salts")
+    return dealt.join(copied, [key, "salt"]).drop("salt")
+
+
+def _round(links: DataFrame, hubs: DataFrame | None, parent: DataFrame, roots: DataFrame | None) -> DataFrame:
+    grand = lookup(parent, "up", parent.select(F.col("node").alias("up"), F.col("up").alias("top")), roots, "node")
+    best = lookup(links, "v", grand.select(F.col("node").alias("v"), "top"), hubs, "u").groupBy("u").agg(F.min("top").alias("best"))
     seen = grand.join(best, grand.node == best.u)
     offers = seen.select(
         F.explode(
@@ -50,4 +71,7 @@ def _round(links: DataFrame, parent: DataFrame) -> DataFrame:
 
 
 def _weight(parent: DataFrame):
-    return parent.agg(F.sum(F.col("up").cast("decimal(38,0)")), F.count("*")).first()
+    """A sum that falls until nothing changes, the number of nodes, and the most nodes under one parent."""
+    under = parent.groupBy("up").agg(F.count("*").alias("n"))
+    row = under.agg(F.sum(F.col("up").cast("decimal(38,0)") * F.col("n")), F.coalesce(F.sum("n"), F.lit(0)), F.coalesce(F.max("n"), F.lit(0))).first()
+    return (row[0], row[1]), row[1], row[2]
