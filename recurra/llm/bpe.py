@@ -21,6 +21,7 @@ PRE_TOKEN = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?
 CACHED = 400_000  # merged pre-tokens that a worker remembers
 CACHED_CHARS = 48  # longer ones are merged again each time, which bounds the memory of the cache
 BLOCK = 200_000  # pre-tokens of one text held at once
+LONG = 200_000  # characters; longer texts are encoded in blocks, since the compiled pattern recurses along runs of blanks
 
 
 def resolve(name: str) -> str:
@@ -32,6 +33,17 @@ def resolve(name: str) -> str:
     return _tokenizer_assets.path(name)
 
 
+def read_spec(name: str) -> dict:
+    """The file of a plain byte-level BPE vocabulary; refuses others, and added tokens that take in the blanks around them."""
+    with open(resolve(name), encoding="utf-8") as f:
+        spec = json.load(f)
+    pre = spec.get("pre_tokenizer") or {}
+    plain = spec["model"]["type"] == "BPE" and pre.get("type") == "ByteLevel" and not pre.get("add_prefix_space") and pre.get("use_regex", True) and not spec.get("normalizer")
+    if not plain or any(t.get("lstrip") or t.get("rstrip") or t.get("single_word") for t in spec["added_tokens"]):
+        raise ValueError(f"{name} is not a plain byte-level BPE vocabulary")
+    return spec
+
+
 def byte_alphabet() -> dict[str, int]:
     """Printable stand-in of each byte in byte-level vocabularies: visible bytes stand for themselves, the rest follow from 256 on."""
     shown = [*range(33, 127), *range(161, 173), *range(174, 256)]
@@ -48,12 +60,8 @@ class WholeTokens:
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
         from tokenizers import Tokenizer
 
-        path = resolve(name)
-        with open(path, encoding="utf-8") as f:
-            spec = json.load(f)
-        if spec["model"]["type"] != "BPE" or (spec.get("pre_tokenizer") or {}).get("type") != "ByteLevel" or spec.get("normalizer"):
-            raise ValueError(f"{name} is not a plain byte-level BPE vocabulary")
-        self.library = Tokenizer.from_file(path)
+        spec = read_spec(name)
+        self.library = Tokenizer.from_file(resolve(name))
         self.encode = getattr(self.library, "encode_batch_fast", self.library.encode_batch)
         special = {t["content"]: t["id"] for t in spec["added_tokens"]}
         self.special = {k: struct.pack("<I", v) for k, v in special.items()}
@@ -91,7 +99,7 @@ class WholeTokens:
 
     def packed(self, texts: list[str | None]) -> list[bytes]:
         """Little-endian 32-bit ids of each text; null counts as empty."""
-        findall, long = self.pre.findall, [len(t or "") > 2_000_000 for t in texts]
+        findall, long = self.pre.findall, [len(t or "") > LONG for t in texts]
         pieces: list[list[str]] = []
         for text, big in zip(texts, long, strict=True):
             pieces.append([] if big or not text else findall(text) if not self.cut or not self.cut.search(text) else self.split(text))
@@ -135,7 +143,8 @@ class WholeTexts:
     """Ids of whole texts by a compiled encoder over the same vocabulary.
 
     The encoder merges by rank, the library by its list of merges: they agree where the id of every merged token follows from
-    its merge's place, which is checked when the file is read. Special strings are set apart first and give their own id.
+    its merge's place, which is checked when the file is read. Special strings are set apart first and give their own id. Very
+    long texts go through :class:`WholeTokens`, block by block.
     """
 
     _loaded: dict[str, WholeTexts] = {}
@@ -143,14 +152,14 @@ class WholeTexts:
     def __init__(self, name: str):
         import tiktoken
 
-        with open(resolve(name), encoding="utf-8") as f:
-            spec = json.load(f)
+        spec = read_spec(name)
         vocab, merges, alphabet = spec["model"]["vocab"], spec["model"]["merges"], byte_alphabet()
         special = {t["content"]: t["id"] for t in spec["added_tokens"]}
         pairs = ("".join(m if isinstance(m, list) else m.split(" ")) for m in merges)
         if any(vocab[p] != 256 + i for i, p in enumerate(pairs)):
             raise ValueError(f"the ids of {name} do not follow its merges")
         ranks = {bytes(alphabet[c] for c in token): i for token, i in vocab.items() if token not in special}
+        self.name = name
         self.encoder = tiktoken.Encoding(name, pat_str=PRE_TOKEN, mergeable_ranks=ranks, special_tokens={})
         self.special = {k: struct.pack("<I", v) for k, v in special.items()}
         self.cut = regex.compile("(" + "|".join(map(regex.escape, sorted(special, key=len, reverse=True))) + ")") if special else None
@@ -166,7 +175,7 @@ class WholeTexts:
 
     def packed(self, texts: list[str | None]) -> list[bytes]:
         """Little-endian 32-bit ids of each text; null counts as empty."""
-        return [self.one(t) if t else b"" for t in texts]
+        return [b"" if not t else self.one(t) if len(t) <= LONG else b"".join(WholeTokens.load(self.name).stream(t)) for t in texts]
 
     def one(self, text: str) -> bytes:
         if not self.cut or not self.cut.search(text):

@@ -128,3 +128,27 @@ def test_small_plans_are_optimal():
     for _ in range(40):
         items = sorted((rng.randint(2, 9) for _ in range(9)), reverse=True)
         assert sum(m for _, m in packing.complete(Counter(items), 12, 5000)) == fewest(items, 12)
+
+
+LONG_RUNS = {"blanks": " " * 5_000_000, "newlines": "\n" * 5_000_000, "letters": "a" * 5_000_000, "digits": "7" * 5_000_000, "marks": "=-" * 1_000_000}
+
+
+@pytest.mark.parametrize("name", LONG_RUNS)
+def test_long_runs_equal_the_library(library, name):
+    text = "start " + LONG_RUNS[name] + " end"
+    want = struct.pack(f"<{len(i := ids(library, text))}I", *i)
+    assert WholeTexts.load(NAME).packed([text]) == [want] and WholeTokens.load(NAME).packed([text]) == [want]
+
+
+def test_added_tokens_that_take_blanks_are_refused(tmp_path):
+    import json
+
+    with open(resolve(NAME), encoding="utf-8") as f:
+        spec = json.load(f)
+    spec["added_tokens"][0]["lstrip"] = True
+    path = tmp_path / "own.json"
+    path.write_text(json.dumps(spec), encoding="utf-8")
+    for kind in (WholeTokens, WholeTexts):
+        with pytest.raises(ValueError):
+            kind(str(path))
+    assert token_counts.counter(str(path))(STRANGE) == [len(Tokenizer.from_file(str(path)).encode(t, add_special_tokens=False).ids) for t in STRANGE]
