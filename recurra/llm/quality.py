@@ -2,10 +2,15 @@
 
 One pass measures each whole text: the base counts, and by public vocabularies the characters per token, the share of bytes
 that a byte-fallback vocabulary spells out, and the entropy of the tokens over its greatest value for their number. A
-document is rejected when a measure leaves the band of its cell: language (script, where the language is null) and length
-class, since all three measures narrow with length. Bands are the median and WIDTH robust deviations to either side, from exact histograms over
-all documents that pass the base rules; a cell with fewer than LEAST documents takes the band of its length class over all
-languages, and rejects nothing where that is as small.
+document is rejected when a measure leaves the band of its cell: script, language and length class, since all three measures
+narrow with length. Bands are the median and WIDTH robust deviations to either side, from exact histograms over all documents
+that pass the base rules. A cell's edges are drawn, with the weight of SHRINK documents, towards the outer TAIL of its script
+and length class over all languages, and those towards the outer tails of all documents: cells of any size are judged, and no
+size makes a step.
+
+A document with passages in another language lies between the languages in its characters per token: the upper edge of that
+measure is the greatest one of the script's languages, and where the tokens are more varied than usual, as such passages make
+them, the lower edge is the least one. Garbled text lies below that too.
 
 Null texts count as empty (no words: they fail the base rules). Repeated rows are judged alike. No rows give no rows.
 """
@@ -27,7 +32,8 @@ SYMBOLS = "#*$%&|<>"
 LEAST_WORDS = 50
 MOST_REPEATED = 50  # per cent
 WIDTH = 5.0
-LEAST = 100
+SHRINK = 10
+TAIL = 0.02
 #: Bin width of each measure, and its least robust deviation.
 FLOOR = {"chars_per_token": 0.03, "byte_share": 0.01, "entropy": 0.01}
 BINS = {"chars_per_token": 1 / 128, "byte_share": 1 / 128, "entropy": 1 / 256}
@@ -138,50 +144,66 @@ def base_failed(at: str = "") -> Column:
     return (words < LEAST_WORDS) | (repeated * 100 > words * MOST_REPEATED)
 
 
-def bands(measured: DataFrame, cell: list[str]) -> DataFrame:
-    """``cell`` with, by measure, the edges of its band; histograms of bounded bins, summed where the rows are."""
-    stacked = measured.where(~base_failed()).select(*cell, F.explode(F.array(*(F.struct(F.lit(m).alias("measure"), F.floor(F.col(m) / w).alias("bin")) for m, w in BINS.items()))).alias("x")).select(*cell, "x.*")
-    bars = stacked.groupBy(*cell, "measure", "bin").agg(F.count("*").alias("n"))
-    own = Window.partitionBy(*cell, "measure")
+EDGES = [f"{m}_{c}" for m in BINS for c in ("low", "high")]
+CELL = ("script", "lang", "length")
+
+
+def cell(m: str) -> list[Column]:
+    """Script, language and length class of a measured row."""
+    length = F.floor(F.log2(F.greatest(F.col(f"{m}.n_words"), F.lit(1)))).cast("int")
+    return [F.col(f"{m}.script").alias("script"), F.coalesce(f"{m}.lang", F.lit("")).alias("lang"), length.alias("length")]
+
+
+def bands(rows: DataFrame, keys: list[str], tails: bool = False) -> DataFrame:
+    """``keys`` with n documents and, by measure, the edges of the band; histograms of bounded bins, summed where the rows are.
+
+    With ``tails`` a band reaches from tail to tail, which suits a mixture of languages, and WIDTH least deviations beyond.
+    """
+    each = F.array(*(F.struct(F.lit(m).alias("measure"), F.floor(F.col(m) / w).alias("bin")) for m, w in BINS.items()))
+    stacked = rows.select(*keys, F.explode(each).alias("x")).select(*keys, "x.*")
+    bars = stacked.groupBy(*keys, "measure", "bin").agg(F.count("*").alias("n"))
+    own = Window.partitionBy(*keys, "measure")
     upto = bars.withColumn("upto", F.sum("n").over(own.orderBy("bin"))).withColumn("all", F.sum("n").over(own))
     of = lambda table: F.element_at(F.create_map(*(F.lit(x) for kv in table.items() for x in kv)), F.col("measure"))
     at = lambda q: F.min(F.when(F.col("upto") >= F.col("all") * q, (F.col("bin") + 0.5) * of(BINS)))
-    cuts = upto.groupBy(*cell, "measure").agg(F.max("all").alias("n"), at(0.25).alias("q1"), at(0.5).alias("q2"), at(0.75).alias("q3"))
-    spread = F.greatest((F.col("q3") - F.col("q1")) / 1.349, of(FLOOR)) * WIDTH
-    edges = cuts.select(*cell, "measure", "n", (F.col("q2") - spread).alias("low"), (F.col("q2") + spread).alias("high"))
+    cuts = upto.groupBy(*keys, "measure").agg(F.max("all").alias("n"), at(TAIL if tails else 0.25).alias("q1"), at(0.5).alias("q2"), at(1 - TAIL if tails else 0.75).alias("q3"))
+    spread = of(FLOOR) * WIDTH if tails else F.greatest((F.col("q3") - F.col("q1")) / 1.349, of(FLOOR)) * WIDTH
+    low, high = (F.col("q1"), F.col("q3")) if tails else (F.col("q2"), F.col("q2"))
+    edges = cuts.select(*keys, "measure", "n", (low - spread).alias("low"), (high + spread).alias("high"))
     pick = lambda m, c: F.max(F.when(F.col("measure") == m, F.col(c)))
-    return edges.groupBy(*cell).agg(F.max("n").alias("n"), *(pick(m, c).alias(f"{m}_{c}") for m in BINS for c in ("low", "high"))).where(F.col("n") >= LEAST).drop("n")
-
-
-def cells(m: str) -> tuple[Column, Column]:
-    """Band cell and length class of a measured row."""
-    return F.coalesce(f"{m}.lang", f"{m}.script"), F.floor(F.log2(F.greatest(F.col(f"{m}.n_words"), F.lit(1)))).cast("int")
-
-
-def fit_bands(measured: DataFrame) -> tuple[DataFrame, DataFrame]:
-    """Bands by cell and length class, and by length class over all cells, from rows with the struct ``m``."""
-    cell, length = cells("m")
-    rows = measured.select("m.*", cell.alias("cell"), length.alias("length"))
-    wide = bands(rows, ["length"])
-    return cut(bands(rows, ["cell", "length"])), cut(wide.select("length", *(F.col(f"{m}_{c}").alias(f"all_{m}_{c}") for m in BINS for c in ("low", "high"))))
-
-
-def judged(measured: DataFrame, fitted: tuple[DataFrame, DataFrame], m: str = "m") -> DataFrame:
-    """``measured`` with base_failed and kept inside its struct."""
-    own, wide = fitted
-    cell, length = cells(m)
-    rows = measured.select(F.struct(*(F.col(c) for c in measured.columns)).alias("row"), cell.alias("cell"), length.alias("length"))
-    rows = rows.join(small(own), ["cell", "length"], "left").join(small(wide), "length", "left")
-    inside = F.lit(True)
-    for b in BINS:
-        low, high = (F.coalesce(f"{b}_{c}", f"all_{b}_{c}") for c in ("low", "high"))
-        within = F.col(f"row.{m}.{b}").between(low, high)
-        if b == "chars_per_token":  # passages in another language change the token length too, but raise the entropy
-            e_low, e_high = (F.coalesce(f"entropy_{c}", f"all_entropy_{c}") for c in ("low", "high"))
-            within |= F.col(f"row.{m}.entropy") > (e_low + e_high) / 2
-        inside &= F.coalesce(within, F.lit(True))
+    return edges.groupBy(*keys).agg(F.max("n").alias("n"), *(pick(m, c).alias(f"{m}_{c}") for m in BINS for c in ("low", "high")))
+
+
+def drawn(rows: DataFrame, wider: DataFrame, on: list[str]) -> DataFrame:
+    """``rows`` with their edges drawn towards those of ``wider`` by the weight of SHRINK documents."""
+    both = rows.join(wider.select(*on, *(F.col(e).alias(f"w_{e}") for e in EDGES)), on) if on else rows.crossJoin(F.broadcast(wider.select(*(F.col(e).alias(f"w_{e}") for e in EDGES))))
+    keys = [c for c in rows.columns if c not in EDGES]
+    return both.select(*keys, *(((F.col(e) * F.col("n") + F.col(f"w_{e}") * SHRINK) / (F.col("n") + SHRINK)).alias(e) for e in EDGES))
+
+
+def fit_bands(measured: DataFrame) -> DataFrame:
+    """A row for each cell with its edges, and the outer ones (``most_``) of characters per token in its script and length class.
+
+    From rows with the struct ``m``; ``wider`` of the last step is one row.
+    """
+    rows = measured.where(~base_failed("m.")).select(*cell("m"), "m.chars_per_token", "m.byte_share", "m.entropy")
+    wide = drawn(bands(rows, ["script", "length"], True), bands(rows, [], True), [])
+    own = drawn(bands(rows, list(CELL)), wide, ["script", "length"])
+    outer = Window.partitionBy("script", "length")
+    return cut(own.select(*CELL, *EDGES, F.min("chars_per_token_low").over(outer).alias("most_low"), F.max("chars_per_token_high").over(outer).alias("most_high")))
+
+
+def judged(measured: DataFrame, fitted: DataFrame, m: str = "m") -> DataFrame:
+    """``measured`` with base_failed and kept inside its struct. Every document that passes the base rules has a cell."""
+    rows = measured.select(F.struct(*(F.col(f"`{c}`") for c in measured.columns)).alias("row"), *cell(m)).join(small(fitted), list(CELL), "left")
+    varied = F.col(f"row.{m}.entropy") > (F.col("entropy_low") + F.col("entropy_high")) / 2
+    low = F.when(varied, F.col("most_low")).otherwise(F.col("chars_per_token_low"))
+    inside = F.col(f"row.{m}.chars_per_token").between(low, F.col("most_high"))
+    for b in ("byte_share", "entropy"):
+        inside &= F.col(f"row.{m}.{b}").between(F.col(f"{b}_low"), F.col(f"{b}_high"))
     failed = base_failed(f"row.{m}.")
-    return rows.select("row.*", F.struct(failed.alias("base_failed"), (~failed & inside).alias("kept")).alias("verdict")).withColumn(m, F.col(m).withField("base_failed", F.col("verdict.base_failed")).withField("kept", F.col("verdict.kept"))).drop("verdict")
+    verdict = F.col(f"row.{m}").withField("base_failed", failed).withField("kept", ~failed & F.coalesce(inside, F.lit(False)))
+    return rows.select(*(verdict.alias(c) if c == m else F.col(f"row.`{c}`").alias(c) for c in measured.columns))
 
 
 def judge(docs: DataFrame, id_col: str = "doc_id", **names: str) -> DataFrame:
@@ -195,7 +217,7 @@ def judge(docs: DataFrame, id_col: str = "doc_id", **names: str) -> DataFrame:
 def keep_good(docs: DataFrame, **names: str) -> DataFrame:
     """The rows of ``docs`` that are kept, all columns as they are. Texts are measured twice instead of being shuffled."""
     fitted = fit_bands(cut(measures(docs, [], **names)))
-    mark = fresh_name([*docs.columns, "row", "cell", "length", "verdict", *(f"{p}{b}_{c}" for p in ("", "all_") for b in BINS for c in ("low", "high"))], "m")
+    mark = fresh_name(docs.columns, "m")
     return judged(measures(docs, docs.columns, name=mark, **names), fitted, mark).where(F.col(f"{mark}.kept")).select(*(F.col(f"`{c}`") for c in docs.columns))
 
 

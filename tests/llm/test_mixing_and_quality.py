@@ -1,3 +1,4 @@
+import random
 import re
 from collections import Counter, defaultdict
 
@@ -106,3 +107,27 @@ def test_byte_fallback():
     assert spelt.bytes("plain é ü") == 0 and spelt.bytes("\U0001f9ff a \U0001f9ff") == 8
     assert quality.entropy(b"") == 0.0 and quality.entropy(b"\1\0\0\0" * 4) == 0.0
     assert quality.script("abc") == "LATIN" and quality.script("дом дом x") == "CYRILLIC"
+
+
+def test_garbled_text_is_rejected_and_mixed_languages_are_kept(spark):
+    rng = random.Random(3)
+    docs = [r.asDict() for r in spark.read.parquet("/root/testdata/sf0.01/documents.parquet").collect()]
+    good = {r.doc_id for r in spark.read.parquet("/root/testdata/sf0.01/labels.parquet").where("quality = 1").collect()}
+    by = defaultdict(list)
+    for d in docs:
+        if d["doc_id"] in good and 100 < len(d["text"].split()) < 400:
+            by[d["lang"]].append(d["text"])
+    extra = [(10_000 + k, " ".join("".join(rng.choices("abcdefghijklmnopqrstuvwxyz", k=rng.randint(2, 9))) for _ in range(200)), "en") for k in range(20)]
+    extra += [(20_000 + k, by["en"][k] + " " + by["es"][k][: len(by["en"][k]) // 2], "en") for k in range(min(10, len(by["es"])))]
+    rows = spark.createDataFrame([(d["doc_id"], d["text"], d["lang"]) for d in docs] + extra, "doc_id long, text string, lang string")
+    kept = {r.doc_id: r.kept for r in quality.judge(rows).collect()}
+    assert sum(kept[d] for d, *_ in extra[:20]) == 0 and sum(kept[d] for d, *_ in extra[20:]) >= 9
+
+
+def test_few_documents_are_judged_by_wider_bands(spark):
+    """A language with one document has the bands of its script, drawn a little towards itself: no size of a cell switches them off."""
+    rng = random.Random(4)
+    docs = [(r.doc_id, r.text, "en") for r in spark.read.parquet("/root/testdata/sf0.01/documents.parquet").where("lang = 'en'").collect()]
+    junk = " ".join("".join(rng.choices("bcdfghjklmnpqrstvwxz", k=8)) for _ in range(250))
+    kept = {r.doc_id: r.kept for r in quality.judge(spark.createDataFrame([*docs, (-1, junk, "xx"), (-2, docs[5][1], None)], "doc_id long, text string, lang string")).collect()}
+    assert kept[-1] is False and kept[-2] == kept[docs[5][0]]
