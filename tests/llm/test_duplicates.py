@@ -4,8 +4,10 @@ from collections import Counter
 import duckdb
 import numpy as np
 import pytest
+from pyspark.sql import functions as F
 
 from recurra.llm import embedding_dups, near_copies, simhash, substring_dedup
+from recurra.operators.components import components
 from tests.llm.conftest import prose
 
 
@@ -146,13 +148,13 @@ def test_embeddings_table_against_sql(spark, sf):
     assert {(r.vec_id, r.n_links, r.component_id, r.kept) for r in embedding_dups.query(spark, sf).collect()} == want
 
 
-def brute_repeats(rows, least=5, passage=25):
+def brute_repeats(rows, passage=25):
     """Reference result by dictionaries, over the same units."""
     import xxhash
 
     every = []
-    for d, t in rows:
-        every += [((d is None, d if d is not None else 0, xxhash.xxh3_64_intdigest(t or "") >> 1, u[0]), d, u) for u in substring_dedup.units(t, least)]
+    for d, t in dict.fromkeys(rows):
+        every += [((d is None, d if d is not None else 0, xxhash.xxh3_64_intdigest(t or "") >> 1, u[0]), d, u) for u in substring_dedup.units(t)]
     first = {}
     for rank, d, u in every:
         first[u[4:]] = min(first.get(u[4:], rank), rank)
@@ -191,6 +193,62 @@ def test_substring_repeats(spark, nothing):
 
 
 def test_units_keep_offsets():
-    text = "One two three four five. Six seven eight nine ten!\n\n  Eleven twelve thirteen fourteen fifteen\nshort"
+    text = "One two three four five. Six seven eight nine ten!\n\n  Eleven twelve thirteen fourteen fifteen\n---\nshort\n 漢字。かな! "
     found = [text[a:b] for _, a, b, *_ in substring_dedup.units(text)]
-    assert found == ["One two three four five.", "Six seven eight nine ten!", "Eleven twelve thirteen fourteen fifteen"]
+    assert found == ["One two three four five.", "Six seven eight nine ten!", "Eleven twelve thirteen fourteen fifteen", "short", "漢字。", "かな!"]
+
+
+def test_short_lines_unspaced_scripts_equal_rows_and_any_id(spark):
+    verse, han = "\n".join(prose(900 + k, 4).replace(".", "").replace("\n", "") for k in range(20)), "。".join("".join(chr(0x4E00 + (37 * k * j + j) % 5000) for j in range(12)) for k in range(1, 9)) + "。"
+    rows = [("a", verse), ("b", "intro here\n" + verse + "\noutro there"), ("b", "intro here\n" + verse + "\noutro there"), ("c", han), ("d", "前文だけ。" + han), ("e", "All rights reserved."), ("f", "All rights reserved.")]
+    df = spark.createDataFrame(rows, "doc_id string, text string").withColumns({n: F.lit(1) for n in ("doc", "row", "unit", "start", "end", "words", "high", "low", "kept", "run", "source")})
+    got = {(r.doc_id, r.start, r.end, r.kept_doc_id) for r in substring_dedup.repeats(df).collect()}
+    assert got == {("b", 11, 11 + len(verse), "a"), ("d", 5, 5 + len(han), "c")}
+    whole = substring_dedup.repeats(df, passage=0).collect()
+    assert {r.doc_id for r in whole} == {"b", "d", "f"} and Counter((r.doc_id is None, r.doc_id, r.start, r.end) for r in whole) == Counter((k[0], k[1], a, b) for (k, a, b) in brute_repeats(rows, 0))
+
+
+@pytest.mark.parametrize("kind", ["float", "double"])
+def test_vectors_on_either_side_of_the_threshold(spark, kind):
+    rng, rows = np.random.default_rng(4), []
+    for k in range(40):
+        x, y = rng.normal(size=(2, 16))
+        x /= np.linalg.norm(x)
+        y -= (x @ y) * x
+        y /= np.linalg.norm(y)
+        t = 0.98 + (1 if k % 2 else -1) * 10.0 ** -(6 + k % 4)
+        rows += [(2 * k, (3 * x).tolist(), k), (2 * k + 1, (t * x + np.sqrt(1 - t * t) * y).tolist(), k)]
+    if kind == "float":
+        rows = [(i, [float(np.float32(c)) for c in v], lab) for i, v, lab in rows]
+    n, root = brute_vectors(rows)
+    df = spark.createDataFrame(rows, f"vec_id long, embedding array<{kind}>, label int").withColumns({c: F.lit("clash") for c in ("vector", "fit", "h1", "dim", "tile", "cid")})
+    got = {r.vec_id: (r.n_links, r.component_id) for r in embedding_dups.near_duplicates(df).collect()}
+    assert got == {i: (n[i], rows[root[i]][0]) for i in range(len(rows))} and (kind == "float" or sum(n) == 40)
+    twice = Counter((r.vec_id, r.n_links) for r in embedding_dups.near_duplicates(df.union(df)).collect())
+    assert twice == Counter({(i, 2 * n[i] + 1): 2 for i in range(len(rows))})
+
+
+def test_far_tiles_are_skipped(spark):
+    rng = np.random.default_rng(6)
+    centres = rng.normal(size=(12, 24))
+    rows = [(k, (centres[k % 12] + rng.normal(size=24) * 0.02).tolist(), 1) for k in range(600)]
+    classes = spark.createDataFrame([(i, 1, "1", 24, v) for i, v, _ in rows], "cid long, n long, label string, dim int, vector array<double>")
+    stored = embedding_dups.tiles(classes, embedding_dups.axes(classes), 0.2, 16).cache()
+    assert stored.count() == 600 and stored.groupBy("tile").count().agg(F.max("count")).first()[0] <= 16
+    boxes = stored.where("cells is not null")
+    met, n = embedding_dups.meetings(boxes, 0.98).count(), boxes.count()
+    assert n <= met < n * (n + 1) / 4
+    want, _ = brute_vectors(rows)
+    assert {r.vec_id: r.n_links for r in embedding_dups.near_duplicates(spark.createDataFrame(rows, "vec_id long, embedding array<double>, label int"), tile=16).collect()} == dict(enumerate(want))
+
+
+def test_components_with_hubs_and_chains(spark):
+    pairs = [(0, k) for k in range(1, 400)] + [(1000 + k, 1001 + k) for k in range(300)] + [(5000, 5001), (5001, 5000), (7, 7), (None, 3), (399, 2000)]
+    got = {r.node: r.component for r in components(spark.createDataFrame(pairs, "a long, b long"), "a", "b").collect()}
+    assert got == {k: 0 for k in [*range(400), 2000]} | {k: 1000 for k in range(1000, 1301)} | {5000: 5000, 5001: 5000}
+
+
+def test_block_chains_settle():
+    i = np.arange(4999)
+    names = np.random.default_rng(1).permutation(5000) + 7
+    assert set(embedding_dups.settle(5000, i, i + 1, names).tolist()) == {7}
