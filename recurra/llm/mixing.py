@@ -5,7 +5,8 @@ A source takes every document as often as its target holds all of its words, and
 below a threshold. The threshold comes from a histogram of words by source and leading hash digit; the bucket where the
 budget ends is refined by the next digit, and no other, until it holds one document. Thresholds of growing budgets are
 nested, so raising a target only adds documents below it; one document past the threshold, the one whose size is nearest to
-what is left, tops the source up. Nothing is sorted and no group is gathered.
+what is left, tops the source up. Documents are never sorted and no group is gathered: only sources are ordered, and the
+histogram bars of a source.
 
 Null texts have no words; a null source is a source of its own, last in order. Rows with equal id and text share their fate.
 """
@@ -32,8 +33,8 @@ def ranked(groups: DataFrame) -> DataFrame:
     """``groups`` (one row per source) with ``place``, the source's place by code point, null last: numbered per range, then shifted."""
     n = int(groups.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     ranges = cut(groups.repartitionByRange(n, F.col("source").asc_nulls_last()).withColumn("_part", F.spark_partition_id()))
-    counts = ranges.groupBy("_part").count()
-    shift = counts.alias("a").join(F.broadcast(counts.alias("b")), F.col("b._part") < F.col("a._part"), "left").groupBy(F.col("a._part").alias("_part")).agg(F.coalesce(F.sum("b.count"), F.lit(0)).alias("_shift"))
+    counts = ranges.groupBy("_part").count()  # a row a partition
+    shift = counts.select("_part", (F.sum("count").over(Window.orderBy("_part")) - F.col("count")).alias("_shift"))
     own = Window.partitionBy("_part").orderBy(F.col("source").asc_nulls_last())
     return ranges.withColumn("_own", F.row_number().over(own) - 1).join(shift, "_part").select("source", "source_size", (F.col("_own") + F.col("_shift")).alias("place"))
 
@@ -74,7 +75,7 @@ def thresholds(sizes: DataFrame, plan: DataFrame) -> tuple[DataFrame, int]:
     for depth in range(DIGITS):
         if depth:
             known = state.select(F.col("source").alias("_source"), F.col("edge").alias("_edge"))
-            inside = inside.join(known, F.col("source").eqNullSafe(F.col("_source")) & (F.shiftrightunsigned("hash", 64 - DIGIT_BITS * depth) == F.col("_edge"))).select("source", "hash", "size")
+            inside = inside.join(small(known), F.col("source").eqNullSafe(F.col("_source")) & (F.shiftrightunsigned("hash", 64 - DIGIT_BITS * depth) == F.col("_edge"))).select("source", "hash", "size")
         bars = inside.groupBy("source", digit(depth).alias("digit")).agg(F.sum("size").alias("words"), F.count("*").alias("docs"))
         run = Window.partitionBy("source").orderBy("digit")
         bars = bars.select(F.col("source").alias("_source"), F.struct((F.sum("words").over(run) - F.col("words")).alias("before"), "digit", "words", "docs").alias("bar"))
@@ -97,7 +98,7 @@ def toppings(sizes: DataFrame, plan: DataFrame, bits: int) -> DataFrame:
     Null when leaving the rest out is nearer. One partial aggregate by source.
     """
     known = plan.select(F.col("source").alias("_source"), "edge", "budget")
-    past = sizes.where("size > 0").join(known, F.col("source").eqNullSafe(F.col("_source")) & (unsigned(F.shiftrightunsigned("hash", 64 - bits)) >= unsigned(F.col("edge"))))
+    past = sizes.where("size > 0").join(small(known), F.col("source").eqNullSafe(F.col("_source")) & (unsigned(F.shiftrightunsigned("hash", 64 - bits)) >= unsigned(F.col("edge"))))
     near = F.struct(F.abs(F.col("size") - F.col("budget")).alias("off"), F.col("hash").alias("top"))
     best = past.groupBy("_source").agg(F.min(near).alias("best"))
     top = F.when(F.col("best.off") < F.col("budget"), F.col("best.top"))

@@ -75,14 +75,16 @@ def entries(max_bits: int) -> tuple[Column, int]:
 
 
 def links(fps: DataFrame, max_bits: int = MAX_BITS, cap: int = CAP) -> DataFrame:
-    """(a, b) pairs of distinct fingerprints within ``max_bits`` that connect everything that is linked.
+    """(a, b) pairs of fingerprints within ``max_bits`` that connect everything that is linked; ``fps`` holds each fingerprint once.
 
     Entries with up to ``cap`` members give all their pairs. For two bits, the fingerprints of larger entries are joined to
     the least fingerprint around each value that differs by one bit (two bits apart at most), which loses no connection;
     for other numbers of bits they give all their pairs too.
     """
     array, exact = entries(max_bits)
-    index = fps.select("fp").distinct().select("fp", F.explode(array).alias("e")).select("fp", "e.*")
+    # Dealt out before they multiply, whatever number of partitions the small table came in.
+    dealt = fps.select("fp").repartition(int(fps.sparkSession.conf.get("spark.sql.shuffle.partitions")))
+    index = dealt.select("fp", F.explode(array).alias("e")).select("fp", "e.*")
     full = index.groupBy("entry", "bits").agg(F.count("*").alias("n"), F.min("bit").alias("low"), F.max("bit").alias("high"))
     full = full.where((F.col("n") > 1) & ((F.col("entry") < exact) | (F.col("low") < F.col("high")))).select("entry", "bits", "n")
     met = cut(index.join(full, ["entry", "bits"]))
