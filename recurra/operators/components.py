@@ -55,6 +55,16 @@ def lookup(rows: DataFrame, key: str, table: DataFrame, keys: DataFrame | None,
     return dealt.join(copied, [key, "salt"]).drop("salt")
 
 
+def spread(rows: DataFrame, key: str, table: DataFrame, by: str) -> DataFrame:
+    """``rows`` joined with ``table``, which holds each value of ``key`` once, however many rows share a value.
+
+    ``rows`` should be stored: they are counted first.
+    """
+    count = rows.groupBy(key).agg(F.count("*").alias("n")).agg(F.coalesce(F.sum("n"), F.lit(0)), F.coalesce(F.max("n"), F.lit(0))).first()
+    limit = max(LEAST, count[0] // SHARE)
+    return lookup(rows, key, table, heavy(rows, key, limit) if count[1] > limit else None, by)
+
+
 def _round(links: DataFrame, hubs: DataFrame | None, parent: DataFrame, roots: DataFrame | None) -> DataFrame:
     grand = lookup(parent, "up", parent.select(F.col("node").alias("up"), F.col("up").alias("top")), roots, "node")
     best = lookup(links, "v", grand.select(F.col("node").alias("v"), "top"), hubs, "u").groupBy("u").agg(F.min("top").alias("best"))
