@@ -21,7 +21,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from recurra.llm.common import arrow_map, fresh_name, slices
-from recurra.operators.components import components
+from recurra.operators.components import components, spread
 from recurra.runtime.storage import cut
 
 SHINGLE = 3
@@ -110,11 +110,19 @@ def near_duplicates(docs: DataFrame, shingle: int = SHINGLE, max_bits: int = MAX
     """(doc_id, fp, component_id): ``component_id`` is the least doc_id that links of at most ``max_bits`` bits reach."""
     marked = cut(fingerprints(docs, shingle, id_col, text_col))
     first = cut(marked.groupBy("fp").agg(F.min(id_col).alias("first")))
-    reached = components(links(first, max_bits, cap), "a", "b").withColumnRenamed("node", "fp")
-    part = first.join(reached, "fp", "left").select("fp", "first", F.coalesce("component", "fp").alias("component"))
+    return named(marked, first, links(first, max_bits, cap), id_col)
+
+
+def named(marked: DataFrame, first: DataFrame, found: DataFrame, id_col: str) -> DataFrame:
+    """(id, fp, component_id) of ``marked`` (id, fp), from the least id of each fp and the links between them.
+
+    Copies share an fp and members a component, so both are looked up with heavy values dealt out.
+    """
+    reached = components(found, "a", "b").withColumnRenamed("node", "fp")
+    part = cut(first.join(reached, "fp", "left").select("fp", "first", F.coalesce("component", "fp").alias("component")))
     least = part.groupBy("component").agg(F.min("first").alias("component_id"))
-    named = cut(part.join(least, "component").select("fp", "component_id"))
-    return marked.join(named, "fp").select(id_col, "fp", "component_id")
+    names = cut(spread(part, "component", least, "fp").select("fp", "component_id"))
+    return spread(marked.withColumn("_deal", F.monotonically_increasing_id()), "fp", names, "_deal").select(id_col, "fp", "component_id")
 
 
 def one_of_each(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", find: Callable[..., DataFrame] = near_duplicates, **names: float) -> DataFrame:

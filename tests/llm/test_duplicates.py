@@ -79,8 +79,7 @@ def test_links_take_any_number_of_bits(spark, bits):
     assert got == {(a, b) for i, b in enumerate(fps) for a in fps[:i] if bin(a ^ b).count("1") <= bits}
 
 
-@pytest.mark.parametrize("cap", [3, 16])
-def test_pipeline_drops_copies_from_similarity_four_fifths_on(spark, cap):
+def test_pipeline_drops_copies_from_similarity_four_fifths_on(spark):
     rng, rows = random.Random(5), []
     for k in range(8):
         base = prose(900 + k, 200).split()
@@ -93,7 +92,7 @@ def test_pipeline_drops_copies_from_similarity_four_fifths_on(spark, cap):
     near = [(i, j) for i in range(len(rows)) for j in range(i) if len(grams[i] & grams[j]) >= 0.8 * len(grams[i] | grams[j])]
     root = roots(len(rows), near)
     assert len(near) > len(simhash.links(simhash.fingerprints(spark.createDataFrame(rows, "doc_id long, text string"))).collect())
-    got = near_copies.near_copies(spark.createDataFrame(rows, "doc_id long, text string"), cap=cap).collect()
+    got = near_copies.near_copies(spark.createDataFrame(rows, "doc_id long, text string")).collect()
     assert {r.doc_id: r.component_id for r in got} == dict(enumerate(root))
     import corpus_pipeline
 

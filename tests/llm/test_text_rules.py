@@ -8,6 +8,7 @@ from collections import Counter
 import duckdb
 import numpy as np
 import pytest
+from pyspark.sql import functions as F
 
 from recurra.llm import boosting, license_scan, lm_scoring, pii
 
@@ -96,7 +97,7 @@ def test_licences_in_wrapped_standard_texts(spark):
     rows = [(f"{name} {width} {lead}", textwrap.fill(t, width, initial_indent=lead, subsequent_indent=lead)) for name, t in texts.items() for width in (30, 72, 1000) for lead in ("", " * ", "# ")]
     got = license_scan.scan(spark.createDataFrame(rows, "doc_id string, text string")).collect()
     assert [(r.doc_id, r.license) for r in got if r.license != r.doc_id.split(" ")[0]] == []
-    known = license_scan.SENTENCES | license_scan.STANDARD
+    known = license_scan.EVERY_SENTENCE
     own = license_scan.scan(spark.createDataFrame(list(known.items()), "doc_id string, text string")).collect()
     assert {r.doc_id: r.sentence_ids for r in own} == {name: name for name in known}
 
@@ -137,3 +138,53 @@ def test_further_kinds_are_added_and_plain_text_is_left(spark):
     rows = [(1, "my ssn 123-45-6789 ok"), (2, "call (212) 555-0000 now"), (3, "jane.doe (at) mail (dot) org"), (4, "DE89 3704 0044 0532 0130 00 iban"), (5, 'key = "04dbebab91ab85687d33eeaaf9ac699e1188f962"'), (6, "plain words"), (7, "in 1999, 12 of 2500 votes")]
     got = {r.doc_id: [s.kind for s in r.spans] for r in pii.detect(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
     assert got == {1: ["social"], 2: ["national_phone"], 3: ["written_email"], 4: ["iban"], 5: ["secret"], 6: [], 7: []}
+
+
+def test_full_licence_texts_tags_and_own_sentences(spark, odd_wide, nothing):
+    gnu = "This {what} is free software{mark} you can redistribute it and/or modify it under the terms of the GNU {kind}General Public License as published by the Free Software Foundation{sep} either version {v} of the License, or (at your option) any later version."
+    grant = 'Permission is hereby granted, free of charge, to any person obtaining a copy of this software and associated documentation files (the "Software"), to deal in the Software without restriction, including without limitation the rights to use, copy, modify, merge, publish, distribute, sublicense, and/or sell copies of the Software, and to permit persons to whom the Software is furnished to do so'
+    bsd = 'Copyright (c) 2020, Someone. All rights reserved.\n\nRedistribution and use in source and binary forms, with or without modification, are permitted provided that the following conditions are met:\n\n1. Redistributions of source code must retain the above copyright notice, this list of conditions and the following disclaimer.\n2. Redistributions in binary form must reproduce the above copyright notice, this list of conditions and the following disclaimer in the documentation and/or other materials provided with the distribution.\n'
+    texts = {
+        "LGPL-2.1-or-later": gnu.format(what="library", mark=";", kind="Lesser ", sep=";", v="2.1"), "AGPL-3.0-or-later": gnu.format(what="program", mark=":", kind="Affero ", sep=",", v="3"),
+        "GPL-2.0-or-later": gnu.format(what="program", mark=";", kind="", sep=";", v="2"), "MIT": "MIT License\n\nCopyright (c) 2020 Someone\n\n" + grant + ", subject to the following conditions:\n\nThe above copyright notice and this permission notice shall be included in all copies or substantial portions of the Software.",
+        "BSD-2-Clause": bsd, "BSD-3-Clause": bsd + "3. Neither the name of the copyright holder nor the names of its contributors may be used to endorse or promote products derived from this software without specific prior written permission.",
+        "Unlicense": "This is free and unencumbered software released into the public domain.", "EPL-2.0": "This program and the accompanying materials are made available under the terms of the Eclipse Public License 2.0 which is available at https://www.eclipse.org/legal/epl-2.0/",
+        "ISC": "Permission to use, copy, modify, and/or distribute this software for any purpose with or without fee is hereby granted, provided that the above copyright notice and this permission notice appear in all copies.",
+        "Zlib": "This software is provided 'as-is', without any express or implied warranty. Permission is granted to anyone to use this software for any purpose, including commercial applications, and to alter it and redistribute it freely, subject to the following restrictions:",
+    }
+    texts |= {n: f"SPDX-License-Identifier: {n}" for n in ("BSL-1.0", "GPL-2.0-only", "MPL-2.0", "LGPL-3.0-only")}
+    wrap = lambda t, width, lead: "\n".join(textwrap.fill(x, width, initial_indent=lead, subsequent_indent=lead, break_long_words=False) for x in t.split("\n"))
+    rows = [(f"{name} {width} {lead}", wrap(t, width, lead)) for name, t in texts.items() for width in (40, 72, 5000) for lead in ("", " * ", "// ")]
+    got = license_scan.scan(spark.createDataFrame(rows, "doc_id string, text string")).collect()
+    assert [(r.doc_id, r.license) for r in got if r.license != r.doc_id.split(" ")[0]] == []
+    own = license_scan.scan(spark.createDataFrame([(1, "x\nUse it, as you like!")], "doc_id long, text string"), {"mine": "use it as you like"}, (("Mine", ("mine",)),))
+    assert own.first().license == "Mine"
+    assert license_scan.scan(odd_wide.withColumns({n: F.lit("c") for n in ("license", "licenses", "_ids", "_all")})).count() == odd_wide.count() and license_scan.scan(nothing).collect() == []
+
+
+def test_model_overrules_check_digits_both_ways(spark):
+    rows = [
+        (1, "pay 4111 1111 1111 1111 123 now", ["number:4:23"]), (2, "card 4111 1111 1111 1111 12/26", ["number:5:24"]), (3, "2024-05-06 4111 1111 1111 1111", ["number:11:30"]), (4, "7 4111-1111-1111-1111", ["number:2:21"]),
+        (5, "my visa card 4111 1111 1111 1112 ok", ["number:13:32"]), (6, "order 4111 1111 1111 1111 22", []), (7, "sum 3627072101032238 x", []), (8, "commit 04dbebab91ab85687d33eeaaf9ac699e1188f962", []),
+        (9, "iban DE88 3704 0044 0532 0130 00", ["iban:5:32"]), (10, "serial DE89 3704 0044 0532 0130 00", []), (11, "we looked (at) them. Then", []), (12, "part no. 900-12-0000", []),
+    ]
+    found = pii.detect(spark.createDataFrame([r[:2] for r in rows], "doc_id long, text string")).select("doc_id", pii.joined(F.col("spans")).alias("s")).collect()
+    assert {r.doc_id: r.s for r in found} == {d: ",".join(s) for d, _, s in rows}
+
+
+def test_planted_spans_are_found_and_look_alikes_left(spark):
+    selector = pii.learn(spark)
+    assert all(np.isfinite(x) for x in selector.least.values())
+    for kind, (precision, recall) in pii.accuracy(spark, selector).items():
+        assert precision >= 0.9 and recall >= 0.9, (kind, precision, recall)
+
+
+def test_personal_data_in_long_and_odd_texts(spark, odd_wide, nothing):
+    from pyspark.sql import types as T
+
+    rows = [(1, "11 " * 40_000), (2, "1234567890" * 30_000), (3, "12.34.56.78 " * 20_000), (4, " " * 1_000_000), (5, "a" * 1_000_000), (6, "4111 1111 1111 1111 " * 5_000), (7, "mail a@b.co " * 20_000)]
+    got = {r.doc_id: r.n for r in pii.detect(spark.createDataFrame(rows, "doc_id long, text string")).select("doc_id", F.size("spans").alias("n")).collect()}
+    assert got[3] == got[7] == 20_000 and got[4] == 0 and got[6] >= 5_000
+    wide = odd_wide.withColumns({n: F.lit("c") for n in ("found", "_found", "spans", "kind", "start", "end")})
+    assert pii.detect(wide).count() == wide.count() and pii.redact(wide).columns == wide.columns and pii.redact(nothing).collect() == []
+    assert isinstance(pii.detect(wide.withColumn("doc_id", F.col("doc_id").cast("string"))).schema["doc_id"].dataType, T.StringType)
