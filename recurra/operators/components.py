@@ -41,18 +41,42 @@ def components(edges: DataFrame, src: str = "src", dst: str = "dst", max_rounds:
     raise RuntimeError(f"components did not settle in {max_rounds} rounds")
 
 
-def heavy(rows: DataFrame, key: str, limit: int) -> DataFrame:
-    """(key, salts) of the keys with more than ``limit`` rows: fewer than all rows divided by ``limit``."""
-    return cut(rows.groupBy(key).agg(F.count("*").alias("n")).where(F.col("n") > limit).select(key, F.ceil(F.col("n") / limit).cast("int").alias("salts")))
+Heavy = tuple[list, int]  # keys and the salts that their rows are dealt over
 
 
-def lookup(rows: DataFrame, key: str, table: DataFrame, keys: DataFrame | None, by: str) -> DataFrame:
-    """``rows`` joined with ``table``, which holds each value of ``key`` once; rows of the heavy ``keys`` are dealt by ``by``."""
-    if keys is None:
-        return rows.join(table, key)
-    dealt = rows.join(F.broadcast(keys), key, "left").withColumn("salt", F.coalesce(F.pmod(F.xxhash64(by), F.col("salts")).cast("int"), F.lit(0))).drop("salts")
-    copied = table.join(F.broadcast(keys), key, "left").withColumn("salt", F.explode(F.sequence(F.lit(0), F.coalesce("salts", F.lit(1)) - 1))).drop("salts")
-    return dealt.join(copied, [key, "salt"]).drop("salt")
+def heavy(rows: DataFrame, key: str, limit: int) -> Heavy:
+    """The keys with more than ``limit`` rows, fewer than all rows divided by ``limit``, and salts that bring each below it."""
+    found = rows.groupBy(key).agg(F.count("*").alias("n")).where(F.col("n") > limit).collect()
+    return [r[0] for r in found if r[0] is not None], max((-(-r.n // limit) for r in found), default=1)
+
+
+def lookup(rows: DataFrame, key: str, table: DataFrame, keys: Heavy | None, by: str) -> DataFrame:
+    """``rows`` joined with ``table``, which holds each value of ``key`` once; rows of the heavy ``keys`` are dealt by ``by``.
+
+    The join is by sorted shuffles, never by a broadcast that would grow with the nodes.
+    """
+    if not keys:
+        return rows.join(table.hint("merge"), key)
+    hot = F.col(key).isin(keys[0])
+    dealt = rows.withColumn("salt", F.when(hot, F.pmod(F.xxhash64(by), F.lit(keys[1])).cast("int")).otherwise(0))
+    copied = table.withColumn("salt", F.explode(F.when(hot, F.sequence(F.lit(0), F.lit(keys[1] - 1))).otherwise(F.array(F.lit(0)))))
+    return dealt.join(copied.hint("merge"), [key, "salt"]).drop("salt")
+
+
+def deal(rows: DataFrame, table: DataFrame, on: list[str], by: list[str]) -> DataFrame:
+    """``rows`` joined with ``table`` on ``on``; the table is stored and says in ``n`` how many rows each of its keys has.
+
+    Rows of keys above the share are dealt over salts by the columns ``by``; such keys are told by the first column of ``on``.
+    """
+    total, most = table.agg(F.coalesce(F.sum("n"), F.lit(0)), F.coalesce(F.max("n"), F.lit(0))).first()
+    limit = max(LEAST, total // SHARE)
+    if most <= limit:
+        return rows.join(table, on)
+    hot = F.col(on[0]).isin([r[0] for r in table.where(F.col("n") > limit).select(on[0]).collect()])
+    salts = -(-most // limit)
+    dealt = rows.withColumn("salt", F.when(hot, F.pmod(F.xxhash64(*by), F.lit(salts)).cast("int")).otherwise(0))
+    copied = table.withColumn("salt", F.explode(F.when(hot, F.sequence(F.lit(0), F.lit(salts - 1))).otherwise(F.array(F.lit(0)))))
+    return dealt.join(copied, [*on, "salt"]).drop("salt")
 
 
 def spread(rows: DataFrame, key: str, table: DataFrame, by: str) -> DataFrame:
@@ -65,10 +89,10 @@ def spread(rows: DataFrame, key: str, table: DataFrame, by: str) -> DataFrame:
     return lookup(rows, key, table, heavy(rows, key, limit) if count[1] > limit else None, by)
 
 
-def _round(links: DataFrame, hubs: DataFrame | None, parent: DataFrame, roots: DataFrame | None) -> DataFrame:
+def _round(links: DataFrame, hubs: Heavy | None, parent: DataFrame, roots: Heavy | None) -> DataFrame:
     grand = lookup(parent, "up", parent.select(F.col("node").alias("up"), F.col("up").alias("top")), roots, "node")
     best = lookup(links, "v", grand.select(F.col("node").alias("v"), "top"), hubs, "u").groupBy("u").agg(F.min("top").alias("best"))
-    seen = grand.join(best, grand.node == best.u)
+    seen = grand.join(best.hint("merge"), grand.node == best.u)
     offers = seen.select(
         F.explode(
             F.array(
