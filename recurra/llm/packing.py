@@ -2,9 +2,10 @@
 
 Lengths are integers up to the capacity, so a corpus of any size is a histogram of at most ``capacity`` counts: the plan is
 found on that histogram and consists of patterns with multiplicities. Best-fit decreasing gives the incumbent; bin
-completion branches over the undominated fillings around the largest remaining piece, applies each filling as often as the
-histogram allows, and prunes on the waste that the incumbent leaves. Pieces get ranks within their length, partition by
-partition, and look their place up in the plan.
+completion branches over the undominated fillings around the largest remaining piece, drawn lazily, applies each filling as
+often as the histogram allows and also less often, and prunes on the waste that the incumbent leaves. The search ends when
+the incumbent meets the lower bound, when it is exhausted, or with its node budget. Pieces get ranks within their length,
+partition by partition, and look their place up in the plan.
 """
 
 from __future__ import annotations
@@ -12,8 +13,9 @@ from __future__ import annotations
 import math
 import struct
 import zlib
-from bisect import bisect_right
-from collections import defaultdict
+from bisect import bisect_left, bisect_right
+from collections import Counter, defaultdict
+from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -27,6 +29,7 @@ from recurra.runtime.storage import cut
 TOKENIZER = "byte_bpe_50k.json"
 CAPACITY = 1024
 END = 2
+BUDGET = 20_000  # nodes of the search
 Plan = list[tuple[tuple[int, ...], int]]
 
 
@@ -72,82 +75,109 @@ def best_fit(hist: dict[int, int], capacity: int) -> Plan:
     return [(content, bins) for group in open_bins.values() for content, bins in group.items()]
 
 
-def fillings(hist: dict[int, int], largest: int, capacity: int, width: int = 6) -> list[tuple[int, ...]]:
-    """Undominated completions of a bin around ``largest``, fullest first: singles, pairs and a best-fit tail.
+def fillings(hist: dict[int, int], largest: int, capacity: int, waste: int) -> Iterator[tuple[int, ...] | None]:
+    """All undominated completions of a bin around ``largest`` that waste no more than ``waste``, lazily, fullest first.
 
-    A single piece dominates every smaller single piece, and a pair dominates one that is smaller in both, so only the
-    largest partner of each piece is kept.
+    A completion is dominated when a piece that is left over fits into the room that remains, or would fit in the place of one
+    smaller piece, or of several pieces that are no larger together: the other filling leaves easier pieces. None stands for a
+    dominated one, so that the caller can count the work. Sums that the sizes cannot make are never tried.
     """
     room = capacity - largest
     have = {n: c - (n == largest) for n, c in hist.items() if c - (n == largest) > 0 and n <= room}
     sizes = sorted(have, reverse=True)
-    if not sizes:
-        return [()]
-    found: dict[tuple[int, ...], int] = {(sizes[0],): sizes[0]}
     up = sizes[::-1]
-    for a in sizes:
-        i = bisect_right(up, room - a) - 1
-        while i >= 0 and (up[i] > a or (up[i] == a and have[a] < 2)):
-            i -= 1
-        if i >= 0 and a + up[i] > sizes[0]:
-            found[(a, up[i])] = a + up[i]
-    tail, rest, used = [], room, defaultdict(int)
-    for n in sizes:
-        while n <= rest and used[n] < have[n]:
-            tail.append(n)
-            used[n] += 1
-            rest -= n
-    found[tuple(tail)] = sum(tail)
-    grown = {}
-    for f in found:
-        rest, used, f = room - sum(f), defaultdict(int), list(f)
-        for n in f:
-            used[n] += 1
-        for n in sizes[bisect_right([-x for x in sizes], -rest - 1) :] if rest else []:
-            while n <= rest and used[n] < have[n]:
-                f.append(n)
-                used[n] += 1
-                rest -= n
-        grown[tuple(f)] = sum(f)
-    return sorted(grown, key=lambda f: (-grown[f], len(f), tuple(-x for x in f)))[:width]
-
-
-def complete(hist: dict[int, int], capacity: int, budget: int = 20_000) -> Plan:
-    """Bin completion branch and bound; returns the best plan seen within ``budget`` nodes, never worse than best fit."""
+    mask, makes = (1 << (room + 1)) - 1, [1]
+    for n in up:  # sums that sizes[i:] can make, as bits; how often a size is there is looked at below
+        sums, step = makes[-1], n
+        while step <= room:
+            sums, step = sums | (sums << step) & mask, step * 2
+        makes.append(sums)
+    makes.reverse()
+
+    def undominated(chosen: tuple[int, ...], rest: int) -> bool:
+        used = Counter(chosen)
+        spare = lambda low, high: any(have[n] > used[n] for n in up[bisect_left(up, low) : bisect_right(up, high)])
+        if rest and spare(1, rest):
+            return False
+        sums = {0: 0}  # total of some chosen pieces: the fewest that make it
+        for n in chosen:
+            for t, k in list(sums.items()):
+                sums[t + n] = min(sums.get(t + n, 99), k + 1)
+        return not any(spare(t + (k == 1), t + rest) for t, k in sums.items() if k)
+
+    def exact(at: int, chosen: tuple[int, ...], left: int) -> Iterator[tuple[int, ...]]:
+        if not left:
+            yield chosen
+            return
+        for i in range(max(at, bisect_left(sizes, -left, key=lambda n: -n)), len(sizes)):
+            if not makes[i] >> left & 1:
+                return
+            n = sizes[i]
+            if makes[i] >> (left - n) & 1 and have[n] > chosen.count(n):
+                yield from exact(i, (*chosen, n), left - n)
+
+    for total in range(room, max(-1, room - waste - 1), -1):
+        if makes[0] >> total & 1:
+            for f in exact(0, (), total):
+                yield f if undominated(f, room - total) else None
+
+
+def complete(hist: dict[int, int], capacity: int, budget: int = BUDGET) -> Plan:
+    """Bin completion branch and bound; the best plan seen within ``budget`` nodes, never worse than best fit.
+
+    A node is a filling of the bins around the largest piece left, as often as the pieces allow and then less often. The search
+    is exhaustive when it ends before the budget; the fillings of a node are drawn lazily, so memory follows the depth.
+    """
     hist = {n: c for n, c in hist.items() if c > 0 and n > 0}
     if not hist:
         return []
     best = best_fit(hist, capacity)
     bins = lambda plan: sum(m for _, m in plan)
     most, bound = bins(best), lower_bound(hist, capacity)
-    total = sum(n * c for n, c in hist.items())
-    nodes = 0
-    stack: list[tuple[dict[int, int], Plan, int, int]] = [(hist, [], 0, 0)]
+    total, nodes = sum(n * c for n, c in hist.items()), 0
+
+    def children(left: dict[int, int], plan: Plan, used: int, waste: int) -> Iterator[tuple[dict[int, int], Plan, int, int] | None]:
+        largest = max(left)
+        for f in fillings(left, largest, capacity, (most - 1) * capacity - total - waste):
+            if f is None:
+                yield None
+                continue
+            need = Counter((largest, *f))
+            # After fewer uses the largest piece remains and another filling of it follows.
+            for times in dict.fromkeys((min(left[n] // k for n, k in need.items()), 1)):
+                lost = waste + times * (capacity - largest - sum(f))
+                if lost <= (most - 1) * capacity - total:
+                    rest = {n: c - times * need.get(n, 0) for n, c in left.items()}
+                    yield {n: c for n, c in rest.items() if c}, [*plan, ((largest, *f), times)], used + times, lost
+
+    stack = [iter([(hist, [], 0, 0)])]
     while stack and most > bound and nodes < budget:
-        left, plan, used, waste = stack.pop()
+        node = next(stack[-1], ())
+        if node == ():
+            stack.pop()
+            continue
         nodes += 1
+        if node is None:
+            continue
+        left, plan, used, waste = node
         if not left:
             if used < most:
                 best, most = plan, used
             continue
-        volume = sum(n * c for n, c in left.items())
-        if waste > (most - 1) * capacity - total or used + -(-volume // capacity) >= most:
+        if waste > (most - 1) * capacity - total or used + lower_bound_volume(left, capacity) >= most:
             continue
         if nodes % 8 == 1:
             finished = best_fit(left, capacity)
             if used + bins(finished) < most:
                 best, most = plan + finished, used + bins(finished)
-        largest = max(left)
-        for f in reversed(fillings(left, largest, capacity)):
-            need = defaultdict(int)
-            for n in (largest, *f):
-                need[n] += 1
-            times = min(left[n] // k for n, k in need.items())
-            rest = {n: c - times * need.get(n, 0) for n, c in left.items()}
-            stack.append(({n: c for n, c in rest.items() if c}, [*plan, ((largest, *f), times)], used + times, waste + times * (capacity - largest - sum(f))))
+        stack.append(children(left, plan, used, waste))
     return best
 
 
+def lower_bound_volume(left: dict[int, int], capacity: int) -> int:
+    return -(-sum(n * c for n, c in left.items()) // capacity)
+
+
 class Places:
     """Where the r-th piece of a length goes: at most one entry per pattern and slot, bounded by the plan, not the corpus."""
 
@@ -202,7 +232,7 @@ def pieces(docs: DataFrame, tokenizer: str = TOKENIZER, capacity: int = CAPACITY
     return arrow_map(docs.select(id_col, F.col(text_col).cast("string").alias("text")), work, f"`{id_col}` {kind}, piece int, start long, length long, ids_crc32 long")
 
 
-def pack(parts: DataFrame, capacity: int = CAPACITY, budget: int = 20_000, length: str = "length") -> DataFrame:
+def pack(parts: DataFrame, capacity: int = CAPACITY, budget: int = BUDGET, length: str = "length") -> DataFrame:
     """``parts`` with sequence_id and offset. Only the histogram of lengths (at most ``capacity`` rows) reaches the driver.
 
     Ranks within a length are numbered per partition of the stored pieces and shifted by the counts of the partitions before,
