@@ -23,7 +23,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from recurra.operators.components import components
+from recurra.operators.components import components, deal
 from recurra.runtime.storage import cut
 
 THRESHOLD = 0.98
@@ -241,7 +241,7 @@ def near_duplicates(vectors: DataFrame, threshold: float = THRESHOLD, tile: int
     part = components(found.select("cid", "meets"), "cid", "meets").withColumnRenamed("node", "cid")
     named = cut(
         classes.select(*key, "cid", "n").join(total, "cid", "left").join(part, "cid", "left")
-        .select(*key, (F.col("n") - 1 + F.coalesce("links", F.lit(0))).alias("n_links"), F.coalesce("component", "cid").alias("component_id"))
+        .select(*key, "n", (F.col("n") - 1 + F.coalesce("links", F.lit(0))).alias("n_links"), F.coalesce("component", "cid").alias("component_id"))
     )
     linked_rows = good.select("vec_id", *key).join(named, key).select("vec_id", "n_links", "component_id")
     alone = rows.where("not fit").select("vec_id", F.lit(0).cast("long").alias("n_links"), F.col("vec_id").alias("component_id"))

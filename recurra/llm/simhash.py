@@ -110,16 +110,15 @@ def near_duplicates(docs: DataFrame, shingle: int = SHINGLE, max_bits: int = MAX
     """(doc_id, fp, component_id): ``component_id`` is the least doc_id that links of at most ``max_bits`` bits reach."""
     marked = cut(fingerprints(docs, shingle, id_col, text_col))
     first = cut(marked.groupBy("fp").agg(F.min(id_col).alias("first")))
-    return named(marked, first, links(first, max_bits, cap), id_col)
+    return named(marked, first, components(links(first, max_bits, cap), "a", "b"), id_col)
 
 
-def named(marked: DataFrame, first: DataFrame, found: DataFrame, id_col: str) -> DataFrame:
-    """(id, fp, component_id) of ``marked`` (id, fp), from the least id of each fp and the links between them.
+def named(marked: DataFrame, first: DataFrame, reached: DataFrame, id_col: str) -> DataFrame:
+    """(id, fp, component_id) of ``marked`` (id, fp), from the least id of each fp and the (node, component) of linked ones.
 
     Copies share an fp and members a component, so both are looked up with heavy values dealt out.
     """
-    reached = components(found, "a", "b").withColumnRenamed("node", "fp")
-    part = cut(first.join(reached, "fp", "left").select("fp", "first", F.coalesce("component", "fp").alias("component")))
+    part = cut(first.join(reached.withColumnRenamed("node", "fp"), "fp", "left").select("fp", "first", F.coalesce("component", "fp").alias("component")))
     least = part.groupBy("component").agg(F.min("first").alias("component_id"))
     names = cut(spread(part, "component", least, "fp").select("fp", "component_id"))
     return spread(marked.withColumn("_deal", F.monotonically_increasing_id()), "fp", names, "_deal").select(id_col, "fp", "component_id")

@@ -22,6 +22,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from recurra.llm.common import arrow_map, slices
+from recurra.operators.components import deal
 from recurra.runtime.storage import cut
 
 PASSAGE = 25  # words of a removed run
@@ -78,14 +79,14 @@ def unit_table(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text")
 def repeats(docs: DataFrame, passage: int = PASSAGE, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(doc_id, start, end, n_words, kept_doc_id, kept_start): the removed spans, runs of neighbouring repeats joined.
 
-    Digests are grouped with partial sums, so a unit that every document holds is one row from each task; the join that
-    brings repeats back splits hot digests.
+    Digests are grouped with partial sums, so a unit that every document holds is one row from each task;
+    in the join that brings repeats back, the units of very frequent digests are dealt out.
     """
     table = unit_table(docs, id_col, text_col)
     rank = F.struct(F.col("doc").isNull().alias("last"), F.col("doc").alias("doc"), F.col("row").alias("row"), F.col("unit").alias("unit"), F.col("start").alias("start"))
     grouped = table.groupBy("high", "low").agg(F.count("*").alias("n"), F.min(rank).alias("first")).where("n > 1")
-    known = cut(grouped.select("high", "low", F.col("first.doc").alias("kept"), F.col("first.row").alias("kept_row"), F.col("first.unit").alias("kept_unit"), F.col("first.start").alias("kept_start")))
-    met = table.join(known, ["high", "low"])
+    known = cut(grouped.select("high", "low", "n", F.col("first.doc").alias("kept"), F.col("first.row").alias("kept_row"), F.col("first.unit").alias("kept_unit"), F.col("first.start").alias("kept_start")))
+    met = deal(table, known, ["high", "low"], ["doc", "row", "unit"])
     same = F.col("doc").eqNullSafe(F.col("kept")) & (F.col("row") == F.col("kept_row")) & (F.col("unit") == F.col("kept_unit"))
     later = met.where(~same).select("doc", "row", "unit", "start", "end", "words", "kept", "kept_start")
     own = Window.partitionBy("doc", "row").orderBy("unit")
