@@ -117,7 +117,24 @@ def test_language_model_base_and_gain(spark):
         assert r.base_score == pytest.approx(sum(math.log10((seen[w] + 1) / (n + v + 1)) for w in words))
         assert r.held_out == (zlib.crc32(str(r.doc_id).encode()) % 7 == 2)
     held = [r for r in rows if r.held_out]
-    assert sum(r.score for r in held) > sum(r.base_score for r in held)
+    assert sum(r.score - r.base_score for r in held) >= 0.1 * sum(r.n_tokens for r in held)
+
+
+def test_scores_do_not_depend_on_partitions(spark):
+    docs = spark.read.parquet("/root/testdata/sf0.001/documents.parquet").select("doc_id", "text")
+    one, some, many = ({r.doc_id: r.score for r in lm_scoring.score_corpus(docs.repartition(n)).collect()} for n in (1, 8, 40))
+    assert all(one[d] == pytest.approx(some[d], rel=1e-6) == pytest.approx(many[d], rel=1e-6) for d in one)
+
+
+def test_rounds_raise_the_likelihood(spark):
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet").select("doc_id", "text")
+    table = lm_scoring.cut(lm_scoring.counts(docs))
+    shared = spark.sparkContext.broadcast(lm_scoring.Vocabulary.gather(table))
+    total = []
+    for rounds in (0, 1, 2):
+        model = spark.sparkContext.broadcast(lm_scoring.train(docs, shared, rounds))
+        total.append(lm_scoring.score(docs, shared, model, table).agg(F.sum("score")).first()[0])
+    assert total[0] < total[1] < total[2]
 
 
 def test_language_model_odd_rows(odd, odd_wide, odd_rows, nothing):
@@ -128,8 +145,9 @@ def test_language_model_odd_rows(odd, odd_wide, odd_rows, nothing):
 
 def test_model_is_a_distribution():
     rng = np.random.default_rng(1)
-    w = rng.normal(size=(lm_scoring.FEATURES, lm_scoring.CLASSES)).astype(np.float32)
-    rows = rng.integers(0, lm_scoring.TABLE, size=(50, lm_scoring.KINDS)) + np.arange(lm_scoring.KINDS) * lm_scoring.TABLE
+    table = lm_scoring.TABLES[0]
+    w = rng.normal(size=(lm_scoring.KINDS * table, lm_scoring.CLASSES)).astype(np.float32)
+    rows = rng.integers(0, table, size=(50, lm_scoring.KINDS)) + np.arange(lm_scoring.KINDS) * table
     p = lm_scoring.Workspace().probabilities(w, np.zeros(lm_scoring.CLASSES, np.float32), rows)
     assert np.allclose(p.sum(axis=1), 1, atol=1e-5)
 
