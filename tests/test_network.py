@@ -48,6 +48,16 @@ def test_recovery(turns, wanted, mode):
     assert {tuple(r) for r in run.facts.collect()} == wanted
     told = {"idempotent": "resent_rows", "master": "suppressed_files", "recipient": "dropped_files", "rollback": "steps_redone", "restart": "steps_redone"}
     assert run.recovery[told[mode]] > 0
+    if mode in ("idempotent", "master", "recipient"):
+        assert run.recovery["rebuilt_rows"] > 0  # the failed tasks' memories came from their senders' files
+    again = [r for r in run.ledger_rows if r[5]]
+    assert bool(again) == (mode in ("idempotent", "master", "recipient"))
+
+
+@pytest.mark.parametrize("mode", ["idempotent", "master", "recipient"])
+def test_recovery_of_late_and_repeated_failures(turns, wanted, mode):
+    faults = [Fault(2, "join", 0, 0.0), Fault(3, "join", 0, 0.0), Fault(3, "dup", 1, 0.0), Fault(3, "dup", 0, 0.5)]
+    assert {tuple(r) for r in run_pair_network(turns, 1, 1, faults=faults, recovery=mode, policy=Interval(2) if mode == "master" else None).facts.collect()} == wanted
 
 
 def test_counting_needs_exact_recovery(spark, sf):
@@ -56,6 +66,13 @@ def test_counting_needs_exact_recovery(spark, sf):
     total = lambda mode: int(run_counting_network(e, 2, faults=faults, recovery=mode).facts.agg(F.sum("m")).first()[0])
     assert [total(m) for m in ("recipient", "master", "rollback")] == [377] * 3
     assert total("unsafe") > 377
+    for mode in ("recipient", "master"):  # without its list neither recovers
+        assert int(run_counting_network(e, 2, faults=faults, recovery=mode, lists=False).facts.agg(F.sum("m")).first()[0]) > 377
+    half = [Fault(2, "count", 1, 0.5), Fault(3, "count", 2, 0.0), Fault(3, "count", 1, 1.0)]
+    for mode in ("recipient", "master", "rollback"):
+        run = run_counting_network(e, 2, faults=half, recovery=mode)
+        assert int(run.facts.agg(F.sum("m")).first()[0]) == 377
+        assert mode == "rollback" and run.recovery["discarded_rows"] > 0 or run.recovery["rebuilt_rows"] > 0
     assert int(iterate.count_paths(e).agg(F.sum("m")).first()[0]) == 377
 
 
