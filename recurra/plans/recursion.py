@@ -14,7 +14,7 @@ from recurra.closure.strong import auto, condensed_closure, strong_components, s
 from recurra.datalog import analyze, evaluate, ir, shares
 from recurra.functions.hashing import bucket, hash32, sql_bucket, sql_hash32
 from recurra.network import cost
-from recurra.network.policies import Fault, FileSize, GlobalTotal, Interval, Rounds, SenderTotal
+from recurra.network.policies import Fault, FileSize, GlobalTotal, Interval, MinPacket, Rounds, SenderTotal
 from recurra.network.tasks import run_counting_network, run_fused_network, run_pair_network
 from recurra.operators.components import components
 from recurra.runtime import durable
@@ -360,8 +360,6 @@ def endgame_curve(spark: SparkSession, sf: str) -> DataFrame:
     return spark.createDataFrame([(r["round"], r["fresh"]) for r in log if r["fresh"]], "round int, fresh long")
 
 
-QUERIES["round_log_events"] = lambda s, d: nonlinear_closure(graphs.event_next(s, d)).log.to_df(s)
-TURN = sql.GRAPHS["turn_next"]
 
 
 @query("volume_channels", f"""WITH p AS ({sql.CHAINS["order_next"]}) SELECT 'init' AS kind, count(*) AS "rows" FROM ({G["order_next"]})
@@ -383,8 +381,6 @@ add("volume_floor", lambda s, d: cost.data_volume(line_files(s, d), "bytes", 409
 add("volume_additive", lambda s, d: cost.data_volume(line_files(s, d), "bytes", 4096, "additive"), f"SELECT sum(n * 16 + 4096)::BIGINT AS volume FROM ({FILES})")
 add("max_task_input", lambda s, d: cost.max_task_input(line_files(s, d)), f"SELECT max(n)::BIGINT AS \"rows\" FROM (SELECT b, sum(n) AS n FROM ({FILES}) GROUP BY b)")
 add("idle_lines", lambda s, d: cost.idle(line_files(s, d)), f"SELECT 1 AS step, (max(n) * count(*) - sum(n))::BIGINT AS idle FROM (SELECT b, sum(n) AS n FROM ({FILES}) GROUP BY b)")
-QUERIES["idle_orders"] = lambda s, d: cost.idle(run_pair_network(graphs.turn_next(s, d)).ledger)
-QUERIES["files_per_round"] = lambda s, d: cost.files_per_step(run_pair_network(graphs.turn_next(s, d)).ledger)
 add("node_pair_files", lambda s, d: cost.node_pair_files(line_files(s, d), 4).groupBy().agg(F.count("*").alias("files"), F.sum("rows").cast("long").alias("rows")), f"SELECT count(*) AS files, sum(n)::BIGINT AS \"rows\" FROM (SELECT a % 4, b % 4, sum(n) AS n FROM ({FILES}) GROUP BY ALL)")
 add("hub_files", lambda s, d: cost.hub_files(line_files(s, d), 2).groupBy("kind").agg(F.count("*").alias("files"), F.sum("rows").cast("long").alias("rows")), f"SELECT 'join_up' AS kind, count(*) AS files, sum(n)::BIGINT AS \"rows\" FROM (SELECT a, b % 2, sum(n) AS n FROM ({FILES}) GROUP BY ALL) UNION ALL SELECT 'join_down', count(*), sum(n)::BIGINT FROM (SELECT b, sum(n) AS n FROM ({FILES}) GROUP BY ALL)")
 
@@ -493,15 +489,19 @@ def placement_survival(spark: SparkSession, sf: str) -> DataFrame:
 
 
 # Relational algebra as map-reduce.
-def nation_names(spark: SparkSession, sf: str, odd: bool) -> DataFrame:
-    return graphs.table(spark, sf, "customer").where(F.col("c_custkey") % 3 == int(odd)).select(F.col("c_nationkey").cast("long").alias("nation"))
+def buyers(spark: SparkSession, sf: str) -> DataFrame:
+    return graphs.table(spark, sf, "orders").select(F.col("o_custkey").alias("key"))
 
 
-ODD, EVEN = "SELECT c_nationkey::BIGINT AS nation FROM customer WHERE c_custkey % 3 = 1", "SELECT c_nationkey::BIGINT AS nation FROM customer WHERE c_custkey % 3 = 0"
+def sold(spark: SparkSession, sf: str) -> DataFrame:
+    return graphs.table(spark, sf, "lineitem").select(F.col("l_partkey").alias("key"))
+
+
+BUYERS, SOLD = "SELECT o_custkey AS key FROM orders", "SELECT l_partkey AS key FROM lineitem"
 add("mr_select", lambda s, d: baselines.mr_select(graphs.table(s, d, "orders"), "o_totalprice > 300000").select("o_orderkey"), "SELECT o_orderkey FROM orders WHERE o_totalprice > 300000")
 add("mr_project", lambda s, d: baselines.mr_project(graphs.table(s, d, "orders"), "o_custkey", "o_orderstatus"), "SELECT DISTINCT o_custkey, o_orderstatus FROM orders")
-add("mr_union", lambda s, d: baselines.mr_union(nation_names(s, d, True), nation_names(s, d, False)), f"{ODD} UNION {EVEN}")
-add("mr_intersect", lambda s, d: baselines.mr_intersect(nation_names(s, d, True), nation_names(s, d, False)), f"{ODD} INTERSECT {EVEN}")
+add("mr_union", lambda s, d: baselines.mr_union(buyers(s, d), sold(s, d)), f"{BUYERS} UNION {SOLD}")
+add("mr_intersect", lambda s, d: baselines.mr_intersect(buyers(s, d), sold(s, d)), f"{BUYERS} INTERSECT {SOLD}")
 add("mr_difference", lambda s, d: baselines.mr_difference(graphs.table(s, d, "customer").select("c_custkey"), graphs.table(s, d, "orders").where("o_totalprice > 200000").select(F.col("o_custkey").alias("c_custkey"))), "SELECT c_custkey FROM customer EXCEPT SELECT o_custkey FROM orders WHERE o_totalprice > 200000")
 add("mr_join", lambda s, d: baselines.mr_join(graphs.table(s, d, "orders").select("o_orderkey", F.col("o_custkey").alias("c_custkey")), graphs.table(s, d, "customer").select("c_custkey", "c_name"), "c_custkey"), "SELECT o_custkey AS c_custkey, o_orderkey, c_name FROM orders JOIN customer ON c_custkey = o_custkey")
 add("mr_group", lambda s, d: baselines.mr_group(graphs.table(s, d, "lineitem"), ["l_returnflag"], F.count("*").alias("n"), F.max("l_quantity").alias("most")), "SELECT l_returnflag, count(*) AS n, max(l_quantity) AS most FROM lineitem GROUP BY ALL")
@@ -543,9 +543,56 @@ def mr_generic(spark: SparkSession, sf: str) -> DataFrame:
     return baselines.map_reduce(line, mapper, "flag string, n long", "flag", reducer, "flag string, total long")
 
 
-@query("recovery_report_turns")
-def recovery_report_turns(spark: SparkSession, sf: str) -> DataFrame:
-    """What each recovery mode resends, suppresses, drops or redoes for the same two failures."""
-    e = graphs.turn_next(spark, sf)
-    rows = [(m, k, v) for m in ("idempotent", "master", "recipient", "rollback", "restart") for k, v in sorted(run_pair_network(e, 2, 2, faults=FAULTS, recovery=m).recovery.items())]
+LOST = f"{sql_bucket('e.dst', 4)} % 3 = 0"  # the tasks of FAILING
+HOPS = f"SELECT {sql_bucket('e.dst', 4)} AS a, {sql_bucket('f.dst', 4)} AS b, count(*) AS n FROM ({G['part_dag']}) e JOIN ({G['part_dag']}) f ON e.dst = f.src WHERE {LOST} GROUP BY ALL"
+
+
+@query("recovery_report_parts", f"""WITH h AS ({HOPS}), i AS (SELECT count(*) AS n FROM ({G['part_dag']}) e WHERE {LOST})
+SELECT 'master' AS mode, 'rebuilt_rows' AS measure, (SELECT n FROM i)::BIGINT AS value UNION ALL SELECT 'master', 'suppressed_files', (SELECT count(*) FROM h) UNION ALL SELECT 'master', 'resent_rows', 0
+UNION ALL SELECT 'recipient', 'rebuilt_rows', (SELECT n FROM i) UNION ALL SELECT 'recipient', 'dropped_files', (SELECT count(*) FROM h) UNION ALL SELECT 'recipient', 'resent_rows', (SELECT sum(n) FROM h)::BIGINT
+UNION ALL SELECT 'rollback', 'steps_redone', 1 UNION ALL SELECT 'rollback', 'discarded_rows', (SELECT count(*) FROM ({G['part_dag']}))""")
+def recovery_report_parts(spark: SparkSession, sf: str) -> DataFrame:
+    """What each exact recovery of path counts reads again, resends, suppresses, drops or redoes for the same failures."""
+    e = graphs.part_dag(spark, sf)
+    rows = [(m, k, v) for m in ("recipient", "master", "rollback") for k, v in sorted(run_counting_network(e, faults=FAILING, recovery=m).recovery.items()) if not k.startswith("checkpoint")]
     return spark.createDataFrame(rows, "mode string, measure string, value long")
+
+
+# Measures of the runs above.
+def steps_sql(edges: str, bits_: int = 4) -> str:
+    """Ledger of the two-kind network on chains whose distance is dst - src, shipped every round: (step, kind, a, b, n)."""
+    one = lambda c: sql_bucket(c, bits_)
+    pair_ = lambda x, y: sql_bucket(f"{x} || ',' || {y}", bits_)
+    return f"""WITH p AS (SELECT src, dst, ceil(log2(dst - src))::INT AS r FROM ({edges})),
+d AS (SELECT a.src, a.dst AS mid, b.dst, greatest(a.r, b.r) AS r FROM p a JOIN p b ON a.dst = b.src),
+l AS (SELECT 1 AS step, 'init' AS kind, -1 AS a, {pair_('src', 'dst')} AS b, count(*) AS n FROM p WHERE r = 0 GROUP BY ALL
+UNION ALL SELECT r + 2, 'join_dup', {one('mid')}, {pair_('src', 'dst')}, count(*) FROM d GROUP BY ALL
+UNION ALL SELECT r + 1, 'dup_join', {pair_('src', 'dst')}, {one('src')}, count(*) FROM p GROUP BY ALL
+UNION ALL SELECT r + 1, 'dup_join', {pair_('src', 'dst')}, {one('dst')}, count(*) FROM p WHERE {one('src')} <> {one('dst')} GROUP BY ALL),
+ledger AS (SELECT step::INT AS step, kind, a, b, sum(n)::BIGINT AS n FROM l GROUP BY ALL)"""
+
+
+TURN_LEDGER = steps_sql(sql.CHAINS["turn_next"])
+add("files_per_round", lambda s, d: cost.files_per_step(run_pair_network(graphs.turn_next(s, d)).ledger), f'{TURN_LEDGER} SELECT step, kind, count(*) AS files, sum(n)::BIGINT AS "rows" FROM ledger GROUP BY ALL')
+add("idle_turns", lambda s, d: cost.idle(run_pair_network(graphs.turn_next(s, d)).ledger), f"{TURN_LEDGER}, t AS (SELECT step, kind, b, sum(n) AS n FROM ledger GROUP BY ALL), m AS (SELECT step, kind, (max(n) * count(*) - sum(n))::BIGINT AS idle FROM t GROUP BY ALL) SELECT step, sum(idle)::BIGINT AS idle FROM m GROUP BY step")
+
+
+@query("round_log_events", f"""WITH p AS (SELECT a.g, a.k AS i, b.k AS j, ceil(log2(b.k - a.k))::INT AS r FROM {RANKED} a JOIN {RANKED} b ON a.g = b.g AND a.k < b.k),
+c AS (SELECT greatest(ceil(log2(d1)), ceil(log2(d2)))::INT + 1 AS round, d1 + d2 AS d, m FROM (SELECT unnest(range(1, 400)) AS d1), (SELECT unnest(range(1, 400)) AS d2), (SELECT j - i AS w, count(*) AS m FROM p GROUP BY 1) WHERE w = d1 + d2),
+f AS (SELECT r AS round, count(*) AS fresh FROM p GROUP BY r)
+SELECT f.round, CASE WHEN f.round = 0 THEN f.fresh ELSE (SELECT sum(m)::BIGINT FROM c WHERE c.round = f.round) END AS candidates, f.fresh FROM f""")
+def round_log_events(spark: SparkSession, sf: str) -> DataFrame:
+    """Candidates with their multiplicity and new facts of the rounds of the nonlinear closure, but the last, empty one."""
+    log = nonlinear_closure(graphs.event_next(spark, sf)).log.to_df(spark)
+    return log.where("fresh > 0").select("round", "candidates", "fresh")
+
+
+@query("policy_rows", f"""{steps_sql(sql.CHAINS['turn_next'], 2)}, r AS (SELECT sum(n)::BIGINT AS "rows" FROM ledger)
+SELECT policy, true AS same_facts, "rows" FROM r, (SELECT unnest(['rounds', 'filesize', 'globaltotal', 'minpacket']) AS policy)""")
+def policy_rows(spark: SparkSession, sf: str) -> DataFrame:
+    """Delivery policies on one graph: facts and rows shipped are those of shipping every round; only the files differ."""
+    e = graphs.turn_next(spark, sf)
+    runs = {name: run_pair_network(e, 2, 2, policy=p) for name, p in (POLICIES | {"minpacket": MinPacket(Rounds(), 12)}).items() if name in ("rounds", "filesize", "globaltotal", "minpacket")}
+    base = runs["rounds"].facts
+    out = [(n, r.facts.count() == base.count() and r.facts.exceptAll(base).isEmpty(), sum(x[4] for x in r.ledger_rows)) for n, r in runs.items()]
+    return spark.createDataFrame(out, "policy string, same_facts boolean, rows long")

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from collections.abc import Callable
+from datetime import timedelta
 from uuid import uuid4
 
 from pyspark.sql import DataFrame, SparkSession, Window
@@ -136,9 +137,9 @@ add("op_topk_degree", lambda s, d: graphs.page_links(s, d).groupBy("src").agg(F.
 add("op_topk_group", lambda s, d: joins.topk(t(s, d, "supplier").select("s_nationkey", "s_suppkey", "s_acctbal"), "s_nationkey", [F.desc("s_acctbal"), F.col("s_suppkey")], 2).select("s_nationkey", "s_suppkey"), "SELECT s_nationkey, s_suppkey FROM supplier QUALIFY row_number() OVER (PARTITION BY s_nationkey ORDER BY s_acctbal DESC, s_suppkey) <= 2")
 
 # Sets.
-one = lambda s, d: t(s, d, "customer").where("c_custkey < 30").select(F.col("c_nationkey").cast("long").alias("k"))
-two = lambda s, d: t(s, d, "supplier").select(F.col("s_nationkey").cast("long").alias("k"))
-A, B = "SELECT c_nationkey::BIGINT AS k FROM customer WHERE c_custkey < 30", "SELECT s_nationkey::BIGINT AS k FROM supplier"
+one = lambda s, d: t(s, d, "orders").select(F.col("o_custkey").alias("k"))
+two = lambda s, d: t(s, d, "lineitem").select(F.col("l_partkey").alias("k"))
+A, B = "SELECT o_custkey AS k FROM orders", "SELECT l_partkey AS k FROM lineitem"
 for name, f, word in (
     ("union", lambda a, b: a.unionByName(b).distinct(), "UNION"), ("union_all", lambda a, b: a.unionByName(b), "UNION ALL"), ("intersect", lambda a, b: a.intersect(b), "INTERSECT"),
     ("intersect_all", lambda a, b: a.intersectAll(b), "INTERSECT ALL"), ("except", lambda a, b: a.subtract(b), "EXCEPT"), ("except_all", lambda a, b: a.exceptAll(b), "EXCEPT ALL"),
@@ -218,10 +219,10 @@ s AS (SELECT user_id, ts, sum(cut) OVER (PARTITION BY user_id ORDER BY ts ROWS U
 def late(spark: SparkSession, sf: str) -> DataFrame:
     """Rows that come three days late are dropped, by one day's watermark; the rest are counted."""
     base = scratch(spark)
-    e = t(spark, sf, "events").where("ts < timestamp_ntz'2024-01-08 00:00:00'").drop("props")
-    e.coalesce(1).write.parquet(f"{base}/a")
-    on_time, old = e, e.where("ts < timestamp_ntz'2024-01-03 00:00:00'")
-    on_time.coalesce(1).write.mode("append").parquet(f"{base}/in")
+    e = t(spark, sf, "events").drop("props")
+    newest = e.agg(F.max("ts")).first()[0]
+    old = e.where(F.col("ts") < F.lit(newest - timedelta(days=3)))
+    e.coalesce(1).write.mode("append").parquet(f"{base}/in")
     first = events_stream(spark, f"{base}/in", 1).withWatermark("ts", "1 day").groupBy(F.window("ts", "1 day").alias("w")).agg(F.count("*").alias("n"))
     run = lambda: first.writeStream.foreachBatch(lambda df, k: df.select(hour("w.start").alias("start"), "n").write.mode("append").parquet(f"{base}/out")).outputMode("append").option("checkpointLocation", f"{base}/state").trigger(availableNow=True).start().awaitTermination()
     run()
@@ -230,12 +231,12 @@ def late(spark: SparkSession, sf: str) -> DataFrame:
     return spark.read.schema("start long, n long").parquet(f"{base}/out")
 
 
-add("st_late", late, "SELECT epoch(date_trunc('day', ts))::BIGINT AS start, count(*) AS n FROM events WHERE ts < TIMESTAMP '2024-01-08' AND date_trunc('day', ts) + INTERVAL 1 DAY <= (SELECT max(ts) - INTERVAL 1 DAY FROM events WHERE ts < TIMESTAMP '2024-01-08') GROUP BY ALL")
+add("st_late", late, "SELECT epoch(date_trunc('day', ts))::BIGINT AS start, count(*) AS n FROM events WHERE date_trunc('day', ts) + INTERVAL 1 DAY <= (SELECT max(ts) - INTERVAL 1 DAY FROM events) GROUP BY ALL")
 
 
 def dedupe(spark: SparkSession, sf: str) -> DataFrame:
     base = by_day(spark, sf)
-    t(spark, sf, "events").where("event_id % 10 = 0").coalesce(1).write.mode("append").parquet(f"{base}/in")
+    t(spark, sf, "events").coalesce(1).write.mode("append").parquet(f"{base}/in")
     stream = events_stream(spark, f"{base}/in", 100).select("event_id", "ts", "event_type").withWatermark("ts", "60 days").dropDuplicatesWithinWatermark(["event_id"]).select("event_id", "event_type")
     return run_to_table(stream, f"recurra_{uuid4().hex}", f"{base}/state")
 
