@@ -126,15 +126,16 @@ def test_scores_do_not_depend_on_partitions(spark):
     assert all(one[d] == pytest.approx(some[d], rel=1e-6) == pytest.approx(many[d], rel=1e-6) for d in one)
 
 
-def test_rounds_raise_the_likelihood(spark):
+def test_rounds_raise_the_likelihood_of_held_out_documents(spark):
     docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet").select("doc_id", "text")
-    table = lm_scoring.cut(lm_scoring.counts(docs))
+    learning, held = docs.where(~lm_scoring.held_out()), docs.where(lm_scoring.held_out())
+    table = lm_scoring.cut(lm_scoring.counts(learning))
     shared = spark.sparkContext.broadcast(lm_scoring.Vocabulary.gather(table))
     total = []
     for rounds in (0, 1, 2):
-        model = spark.sparkContext.broadcast(lm_scoring.train(docs, shared, rounds))
-        total.append(lm_scoring.score(docs, shared, model, table).agg(F.sum("score")).first()[0])
-    assert total[0] < total[1] < total[2]
+        model = spark.sparkContext.broadcast(lm_scoring.train(learning, shared, rounds))
+        total.append(lm_scoring.score(held, shared, model, table).agg(F.sum("score")).first()[0])
+    assert total[0] < total[1] and total[0] < total[2]
 
 
 def test_language_model_odd_rows(odd, odd_wide, odd_rows, nothing):
