@@ -245,18 +245,22 @@ def _improving(program: Program, names: tuple[str, ...], have: dict[str, DataFra
     name, rules = names[0], program.of(names[0])
     if len({r.agg for r in rules}) != 1:
         raise ProgramError(f"every rule of {name} needs the same aggregate")
-    pick = {"min": F.min, "max": F.max}[rules[0].agg]
+    pick = {"min": F.min, "max": F.max, "or": F.max}[rules[0].agg]
     *keys, value = columns(program.arity[name])
     best = lambda df: df.groupBy(*keys).agg(pick(value).alias(value))
     basis = [project(r, body_join(r, lambda i, a: have[a.name])) for r in rules if not any(a.name == name for a in r.body)]
     recursive = [r for r in rules if any(a.name == name for a in r.body)]
-    known = newest = cut(best(union(basis)))
+    newest = cut(best(union(basis)))
+    # What improved is stored once, as a level; the value of a key is the best of the levels that hold it.
+    levels, n = Levels(), newest.count()
+    levels.add(newest, n)
     logs[name] = RoundLog()
-    number, n = 0, 1
+    number = 0
     while recursive and n and (max_rounds is None or number < max_rounds):
         number, start = number + 1, time.time()
         if number > GUARD:
             raise RuntimeError("no fixpoint: the aggregate keeps improving")
+        known = best(levels.all())
         made = []
         for r in recursive:
             for rule, ages in delta_rules(r, {name}):
@@ -265,9 +269,9 @@ def _improving(program: Program, names: tuple[str, ...], have: dict[str, DataFra
         better = F.col(value) < F.col("old") if rules[0].agg == "min" else F.col(value) > F.col("old")
         newest = cut(best(union(made)).join(old, keys, "left").where(F.col("old").isNull() | better).select(*keys, value))
         n = newest.count()
+        levels.add(newest, n)
         logs[name].add(round=number, candidates=n, distinct=n, fresh=n, seconds=time.time() - start)
-        known = cut(best(known.union(newest)))
-    return {name: known}
+    return {name: best(levels.all())}
 
 
 def count_derivations(program: Program, tables: dict[str, DataFrame]) -> dict[int, int]:

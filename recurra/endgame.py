@@ -10,6 +10,7 @@ from pyspark.sql import functions as F
 from recurra.closure.methods import PAIR, compose
 from recurra.model import edge_set
 from recurra.runtime.loop import Fixpoint, Levels, fixpoint
+from recurra.runtime.storage import cut
 
 LOCAL_CAP = 200_000  # rows that one node may finish
 
@@ -30,37 +31,56 @@ class FewerNodes:
 
 @dataclass(frozen=True)
 class Hubs:
-    """Two-step delivery: rows go to one of ``hubs`` partitions, which bundle them by destination."""
+    """Two-step delivery: rows are stored at one of ``hubs`` partitions first, which ship them on by the key of their use."""
 
     hubs: int = 4
 
     def deliver(self, df: DataFrame, key: str, partitions: int) -> DataFrame:
-        task = F.pmod(F.xxhash64(key), F.lit(partitions)).cast("int")
-        bundled = df.withColumn("_task", task).repartition(self.hubs, F.pmod("_task", F.lit(self.hubs)))
-        return bundled.repartition(partitions, "_task").drop("_task")
+        task = F.pmod(F.xxhash64(key), F.lit(partitions))
+        return cut(df.repartition(self.hubs, F.pmod(task, F.lit(self.hubs)))).repartition(partitions, key)
 
 
-def closure(edges: DataFrame, technique: str = "fewer", target_rows: int = 100_000, hubs: int = 4, cap: int = LOCAL_CAP) -> Fixpoint:
-    """The nonlinear closure with one endgame technique: fewer (partitions follow the newest rows), hubs, or switch."""
-    shrink, relay = FewerNodes(target_rows), Hubs(hubs)
-    sizes: list[int] = []
+def meet(first: DataFrame, second: DataFrame) -> DataFrame:
+    """Pairs over a shared node of sides that are already dealt out by it, ``first`` by dst and ``second`` by src."""
+    return first.join(second.select(F.col("src").alias("dst"), F.col("dst").alias("end")).hint("merge"), "dst").select("src", F.col("end").alias("dst"))
+
+
+def closure(edges: DataFrame, technique: str = "fewer", target_rows: int = 100_000, hubs: int = 4, cap: int = LOCAL_CAP, broadcast_cap: int = 1_000_000) -> Fixpoint:
+    """The nonlinear closure with one endgame technique, and in the log the ``way`` and ``partitions`` of each round.
+
+    fewer: the round's joins and its duplicate elimination run on as many partitions as its newest rows need. hubs: the newest
+    rows go through hub partitions, and the joins use the dealing of the second step. switch: by the newest rows a round is
+    shuffled, broadcasts them, or is finished by one task in memory.
+    """
+    if technique not in ("fewer", "hubs", "switch"):
+        raise ValueError("technique is fewer, hubs or switch")
+    shrink, relay, e = FewerNodes(target_rows), Hubs(hubs), cut(edge_set(edges))
+    plan: dict[int, tuple[str, int]] = {}
 
     def step(number: int, new: DataFrame, known: Levels) -> DataFrame:
-        rows = known.parts[-1][1]
-        sizes.append(rows)
-        if technique == "fewer":
-            new = new.coalesce(shrink.partitions(rows))
-        elif technique == "hubs":
-            new = relay.deliver(new, "dst", max(1, shrink.partitions(rows)))
-        elif technique == "switch" and rows <= cap:
-            new = F.broadcast(new)
-        elif technique not in ("fewer", "hubs", "switch"):
-            raise ValueError("technique is fewer, hubs or switch")
-        old = known.before_last()
-        made = compose(new, known.all())
-        return made if old is None else made.union(compose(old, new))
-
-    return fixpoint(edge_set(edges), step, PAIR)
+        rows, n = known.parts[-1][1], shrink.partitions(known.parts[-1][1])
+        old, every = known.before_last(), known.all()
+        if technique == "switch":
+            way = switch(rows, broadcast_cap, cap)
+            rest = finish_local(e, new, cap) if way == "local" else None
+            plan[number] = (way if way != "local" or rest is not None else "broadcast", n)
+            if rest is not None:
+                return rest
+            if plan[number][0] == "broadcast":
+                new = F.broadcast(new)
+            made = compose(new, every)
+            return made if old is None else made.union(compose(old, new))
+        plan[number] = (technique, n)
+        deal = (lambda df, key: relay.deliver(df, key, n)) if technique == "hubs" else (lambda df, key: df.repartition(n, key))
+        made = meet(deal(new, "dst"), every.repartition(n, "src"))
+        if old is not None:
+            made = made.union(meet(old.repartition(n, "dst"), deal(new, "src")))
+        return made.repartition(n, *PAIR)
+
+    run = fixpoint(e, step, PAIR)
+    for row in run.log.rows:
+        row["way"], row["partitions"] = plan.get(row["round"], ("shuffle", 0))
+    return run
 
 
 def finish_local(edges: DataFrame, newest: DataFrame, cap: int = LOCAL_CAP) -> DataFrame | None:

@@ -3,10 +3,13 @@
 from __future__ import annotations
 
 import math
+from collections.abc import Callable
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from recurra.functions.hashing import bucket
+
 ROW_BYTES = 16
 
 
@@ -31,6 +34,21 @@ def min_tasks(total_rows: int, cap: int) -> int:
     return max(1, math.ceil(total_rows / cap))
 
 
+def min_prefix_tasks(df: DataFrame, column: str, cap: int, most_bits: int = 10, kind: str = "md5") -> int | None:
+    """Fewest tasks by hash prefix whose greatest input is within the cap, as the rows really fall; None where no split helps.
+
+    Only the counts of the finest tasks reach the driver.
+    """
+    load = [0] * (1 << most_bits)
+    for r in df.groupBy(bucket(F.col(column), most_bits, kind).alias("task")).count().collect():
+        load[r.task] = r["count"]
+    for bits in range(most_bits + 1):
+        width = 1 << (most_bits - bits)
+        if max(sum(load[i : i + width]) for i in range(0, len(load), width)) <= cap:
+            return 1 << bits
+    return None
+
+
 def channel_report(ledger: DataFrame) -> DataFrame:
     return ledger.groupBy("kind").agg(F.sum("rows").cast("long").alias("rows"), F.count("*").alias("files"))
 
@@ -71,11 +89,25 @@ def hub_files(ledger: DataFrame, hubs: int) -> DataFrame:
     return up.union(down)
 
 
-def task_seconds(log) -> dict[str, float]:
-    """Seconds of a run's rounds against the rows that went in and out of them, the surrogate for rented time."""
-    rows = sum(r["candidates"] + r["fresh"] for r in log.rows)
-    seconds = sum(r["seconds"] for r in log.rows)
-    return {"seconds": seconds, "rows": rows, "seconds_per_row": seconds / rows if rows else 0.0}
+def task_seconds(spark: SparkSession, work: Callable[[], object]) -> dict[str, float]:
+    """Seconds that the tasks of ``work`` ran, the rent of their machines, against the rows that they read and wrote.
+
+    From the metrics that Spark keeps of its stages, so it counts tasks and not the wall clock.
+    """
+    store = spark.sparkContext._jsc.sc().statusStore()
+
+    def stages() -> dict[tuple[int, int], tuple[int, int]]:
+        found, out = store.stageList(None, False, False, spark.sparkContext._gateway.new_array(spark._jvm.double, 0), spark._jvm.java.util.ArrayList()), {}
+        for i in range(found.size()):
+            x = found.apply(i)
+            out[(x.stageId(), x.attemptId())] = (x.executorRunTime(), x.inputRecords() + x.shuffleReadRecords() + x.outputRecords() + x.shuffleWriteRecords())
+        return out
+
+    before = stages()
+    work()
+    made = [v for k, v in stages().items() if k not in before]
+    seconds, rows = sum(t for t, _ in made) / 1000, sum(n for _, n in made)
+    return {"stages": len(made), "seconds": seconds, "rows": rows, "seconds_per_row": seconds / rows if rows else 0.0}
 
 
 def checkpoint_interval(nodes: int, p_fail: float, target: float) -> float:

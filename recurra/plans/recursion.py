@@ -294,11 +294,34 @@ add("fringe_turns", on("turn_next", lambda e: evaluate.proof_fringe(ir.parse(eva
 add("linear_to_nonlinear_parts", on("part_dag", lambda e: pair(evaluate.evaluate(analyze.to_nonlinear(ir.parse(evaluate.TRANSITIVE["right"])), {"E": e}).facts["P"])), PARTS)
 
 
-@query("fringe_classes")
+CHAINS_BY_FRINGE = {
+    "left": (evaluate.TRANSITIVE["left"], "polynomial"), "right": (evaluate.TRANSITIVE["right"], "polynomial"), "nonlinear": (evaluate.TRANSITIVE["nonlinear"], "polynomial"),
+    "cube": ("P(X, Y) if E(X, Y). P(X, Y) if P(X, Z), P(Z, W), P(W, Y).", "polynomial"), "around_one_word": ("P(X, Y) if E(X, Y). P(X, Y) if P(X, Z), E(Z, W), P(W, Y).", "polynomial"),
+    "ahead": ("P(X, Y) if E(X, Y). P(X, Y) if A(X, Z), P(Z, W), B(W, V), P(V, Y).", "polynomial"), "behind": ("P(X, Y) if E(X, Y). P(X, Y) if P(X, Z), P(Z, W), A(W, Y).", "polynomial"),
+    "both_sides": ("P(X, Y) if E(X, Y). P(X, Y) if A(X, Z), P(Z, W), P(W, V), B(V, Y).", "unknown"), "two_words": ("P(X, Y) if E(X, Y). P(X, Y) if P(X, Z), A(Z, W), P(W, V), B(V, U), P(U, Y).", "unknown"),
+    "not_a_chain": ("P(X, Y) if E(X, Y). P(X, Y) if P(X, Z), P(Y, Z).", "unknown"),
+}
+
+
+@query("fringe_classes", "SELECT * FROM (VALUES " + ", ".join(f"('{k}', '{c}')" for k, (_, c) in CHAINS_BY_FRINGE.items()) + ") t(program, fringe)")
 def fringe_classes(spark: SparkSession, sf: str) -> DataFrame:
-    """The sufficient test on the closure programs and on a rule outside the table."""
-    texts = evaluate.TRANSITIVE | {"wide": "P(X, Y) if E(X, Y). P(X, Y) if P(X, Z), E(Z, W), P(W, Y)."}
-    return spark.createDataFrame([(k, *analyze.fringe_class(ir.parse(t))) for k, t in texts.items()], "program string, fringe string, reason string")
+    """The sufficient test on the shapes of single recursive chain rules, and on one that is no chain."""
+    return spark.createDataFrame([(k, analyze.fringe_class(ir.parse(t))[0]) for k, (t, _) in CHAINS_BY_FRINGE.items()], "program string, fringe string")
+
+
+@query("guarded_binary", "SELECT DISTINCT a.o_custkey AS customer, s.l_suppkey AS supplier FROM orders a JOIN lineitem r ON r.l_orderkey = a.o_orderkey JOIN lineitem s ON s.l_partkey = r.l_partkey WHERE r.l_quantity >= 45 AND s.l_quantity >= 45 AND abs(s.l_suppkey - a.o_orderkey) < 50")
+def guarded_binary(spark: SparkSession, sf: str) -> DataFrame:
+    """A rule of three atoms with a condition, in two-atom rules that keep what the condition needs."""
+    rule = ir.parse("H(X, Y) if Q(X, Z), R(Z, W), S(W, Y), {abs(Y-Z)<50}.").rules[0]
+    return named_heads(evaluate.evaluate(ir.checked(analyze.binarize(rule)), graphs.three_way(spark, sf)).facts["H"])
+
+
+@query("reach_flags_parts", f"SELECT src, dst, true AS flag FROM ({PARTS})")
+def reach_flags_parts(spark: SparkSession, sf: str) -> DataFrame:
+    """Whether there is a path, as a disjunction inside recursion."""
+    p = ir.parse("D(X, Y, or 1) if E(X, Y). D(X, Y, or W) if D(X, Z, W), E(Z, Y).")
+    d = evaluate.evaluate(p, {"E": graphs.part_dag(spark, sf)}).facts["D"]
+    return d.select(F.col("a0").alias("src"), F.col("a1").alias("dst"), (F.col("a2") == 1).alias("flag"))
 
 
 POINTS = f"""WITH RECURSIVE a AS (SELECT DISTINCT l_partkey AS v, l_suppkey AS o FROM lineitem WHERE l_quantity >= 49), e AS ({G["part_dag"]}),
@@ -362,6 +385,50 @@ def endgame_curve(spark: SparkSession, sf: str) -> DataFrame:
 
 
 
+WAYS = (30_000, 9_750)  # rows up to which a round is broadcast, or finished by one task
+
+
+@query("endgame_ways", f"""WITH f AS ({LEVELS}), w AS (SELECT round + 1 AS round, CASE WHEN fresh <= {WAYS[1]} THEN 'local' WHEN fresh <= {WAYS[0]} THEN 'broadcast' ELSE 'shuffle' END AS way FROM f)
+SELECT round::INT AS round, way FROM w WHERE round <= (SELECT coalesce(min(round), 1000) FROM w WHERE way = 'local')""")
+def endgame_ways(spark: SparkSession, sf: str) -> DataFrame:
+    """How each round of a run that switches is done, by its newest rows."""
+    run = endgame.closure(graphs.event_next(spark, sf), "switch", cap=WAYS[1], broadcast_cap=WAYS[0])
+    rows = [(r["round"], r["way"]) for r in run.log.rows if r["round"] > 0]
+    last = next((n for n, w in rows if w == "local"), 1000)
+    return spark.createDataFrame([r for r in rows if r[0] <= last], "round int, way string")
+
+
+@query("endgame_partitions", f"""WITH f AS ({LEVELS}) SELECT (round + 1)::INT AS round, greatest(1, pow(2, ceil(log2(fresh / 20000.0))))::INT AS partitions FROM f""")
+def endgame_partitions(spark: SparkSession, sf: str) -> DataFrame:
+    """Partitions of each round's joins, by its newest rows."""
+    run = endgame.closure(graphs.event_next(spark, sf), "fewer", 20_000)
+    return spark.createDataFrame([(r["round"], r["partitions"]) for r in run.log.rows if r["round"] > 0], "round int, partitions int")
+
+
+@query("single_task_turns", f"""WITH p AS ({sql.CHAINS["turn_next"]}) SELECT 'init' AS kind, count(*) AS "rows", 1::BIGINT AS most FROM ({G["turn_next"]})
+UNION ALL SELECT 'join_dup', derivations, 1 FROM ({counts_sql(G["turn_next"], "nonlinear")}) UNION ALL SELECT 'dup_join', count(*), 1 FROM p""")
+def single_task_turns(spark: SparkSession, sf: str) -> DataFrame:
+    """The network with one task of each kind: the least volume, since every pair goes to one task, and no parallelism."""
+    ledger = run_pair_network(graphs.turn_next(spark, sf), 0, 0).ledger
+    return ledger.groupBy("kind").agg(F.sum("rows").cast("long").alias("rows"), F.countDistinct("dst_task").alias("most"))
+
+
+CAP = 120  # rows in a thousand that a task may take in
+add("min_tasks_lines", lambda s, d: s.createDataFrame([(cost.min_prefix_tasks(t := graphs.table(s, d, "lineitem"), "l_orderkey", t.count() * CAP // 1000),)], "tasks long"), f"""WITH b AS (SELECT unnest(range(11)) AS b), l AS (SELECT b, {sql_bucket('l_orderkey', 10)} >> (10 - b) AS t, count(*) AS n FROM lineitem, b GROUP BY ALL),
+m AS (SELECT b, max(n) AS n FROM l GROUP BY b) SELECT (1 << min(b))::BIGINT AS tasks FROM m WHERE n <= (SELECT count(*) * {CAP} // 1000 FROM lineitem)""")
+add("duplication_parts", on("part_dag", lambda e: e.sparkSession.createDataFrame([(round(derivations.duplication(nonlinear_closure(e)), 6),)], "duplication double")), f"SELECT round((SELECT derivations FROM ({counts_sql(G['part_dag'], 'nonlinear')})) / (SELECT count(*) FROM ({PARTS}))::DOUBLE, 6) AS duplication")
+
+
+@query("task_seconds_parts", "SELECT true AS measured, true AS grows")
+def task_seconds_parts(spark: SparkSession, sf: str) -> DataFrame:
+    """Task time and rows from the stage metrics: the naive method rents its machines for more rows than the semi-naive one."""
+    e = graphs.part_dag(spark, sf).cache()
+    e.count()
+    lean, naive = cost.task_seconds(spark, lambda: nonlinear_closure(e)), cost.task_seconds(spark, lambda: naive_closure(e))
+    e.unpersist()
+    return spark.createDataFrame([(lean["stages"] > 0 and lean["seconds"] > 0, naive["rows"] > lean["rows"])], "measured boolean, grows boolean")
+
+
 @query("volume_channels", f"""WITH p AS ({sql.CHAINS["order_next"]}) SELECT 'init' AS kind, count(*) AS "rows" FROM ({G["order_next"]})
 UNION ALL SELECT 'join_dup', derivations FROM ({counts_sql(G["order_next"], "nonlinear")})
 UNION ALL SELECT 'dup_join', sum(CASE WHEN {sql_bucket("src", 4)} = {sql_bucket("dst", 4)} THEN 1 ELSE 2 END)::BIGINT FROM p""")
@@ -406,6 +473,31 @@ def store_sql(bits: int) -> str:
 add("prefix_join_64", lambda s, d: store_join(*order_stores(s, d)), store_sql(6))
 add("prefix_split_128", lambda s, d: store_join(*(x.split() for x in order_stores(s, d))), store_sql(7))
 add("prefix_merge_32", lambda s, d: store_join(*(x.merge() for x in order_stores(s, d))), store_sql(5))
+HOT = f"(SELECT t FROM (SELECT {sql_bucket('l_orderkey', 6)}::INT AS t, count(*) AS n FROM lineitem WHERE l_quantity >= 45 GROUP BY ALL) ORDER BY n DESC, t LIMIT 1)"
+
+
+@query("prefix_split_one", f"""SELECT (CASE WHEN {sql_bucket('o_orderkey', 6)} = {HOT} AND {sql_bucket('o_orderkey', 7)} % 2 = 1 THEN {HOT} + 64 WHEN {HOT} <> 62 AND {HOT} <> 63 AND {sql_bucket('o_orderkey', 6)} = 63 THEN 62 ELSE {sql_bucket('o_orderkey', 6)} END)::INT AS task,
+count(*) AS n, sum(o_custkey)::BIGINT AS a, sum(l_partkey)::BIGINT AS c FROM orders JOIN lineitem ON l_orderkey = o_orderkey WHERE l_quantity >= 45 GROUP BY ALL""")
+def prefix_split_one(spark: SparkSession, sf: str) -> DataFrame:
+    """The task with the most rows is split and the last two are merged, in the manifests of both relations."""
+    r, s = order_stores(spark, sf)
+    load = s.load()
+    hot = min(load, key=lambda t: (-load[t], t))
+    r, s = r.split_one(hot), s.split_one(hot)
+    if hot not in (62, 63):
+        r, s = (x.merge_two(62, 63) if {62, 63} <= set(x.ranges) else x for x in (r, s))
+    return store_join(r, s)
+
+
+@query("prefix_costs", f"""WITH o AS (SELECT {sql_bucket('o_orderkey', 6)} AS t, {sql_bucket('o_orderkey', 7)} AS u FROM orders)
+SELECT 'split' AS change, 2 * count(DISTINCT t) AS manifest_edits, 0::BIGINT AS rows_moved FROM o UNION ALL SELECT 'merge', count(DISTINCT t), 0 FROM o""")
+def prefix_costs(spark: SparkSession, sf: str) -> DataFrame:
+    """Manifest entries that a change of the number of tasks writes, and rows that it moves."""
+    r, _ = order_stores(spark, sf)
+    rows = [(n, c["manifest_edits"], c["rows_moved"]) for n, c in (("split", prefix.split_cost(r)), ("merge", prefix.merge_cost(r)))]
+    return spark.createDataFrame(rows, "change string, manifest_edits long, rows_moved long")
+
+
 add("prefix_bucket_sizes", lambda s, d: graphs.table(s, d, "orders").groupBy(bucket(F.col("o_orderkey"), 6).alias("task")).agg(F.count("*").alias("n")), f"SELECT {sql_bucket('o_orderkey', 6)}::INT AS task, count(*) AS n FROM orders GROUP BY ALL")
 OWNERS = "zwzwzw"
 
@@ -453,19 +545,34 @@ def ex81_merge(spark: SparkSession, sf: str) -> DataFrame:
 
 # Migration and failure arithmetic.
 TASKS = (64, 32, 16, 8)
+FRESH = f"SELECT ceil(log2(b.k - a.k))::INT AS round, b.node AS dst FROM {RANKED} a JOIN {RANKED} b ON a.g = b.g AND a.k < b.k"
 
 
-@query("migrate_trace")
-def migrate_trace(spark: SparkSession, sf: str) -> DataFrame:
-    """Configurations chosen over the rounds of a closure, and what each way of choosing pays."""
-    log = nonlinear_closure(graphs.event_next(spark, sf)).log.rows
-    trace = [migrate.round_costs(r["candidates"], TASKS, 1000.0, 0.05) for r in log]
-    switch = migrate.switch_matrix(TASKS, sum(r["fresh"] for r in log), 1e-4)
+@query("migrate_loads", f"""WITH f AS ({FRESH}), t AS (SELECT unnest([64, 32, 16, 8])::BIGINT AS tasks), l AS (SELECT round, tasks, {sql_bucket('dst', 6)} // (64 // tasks) AS task, count(*) AS n FROM f, t GROUP BY ALL)
+SELECT (round + 1)::INT AS round, sum(n)::BIGINT AS "rows", tasks, round(max(n) + tasks * tasks * 1.0::DOUBLE, 3) AS cost FROM l GROUP BY round, tasks""")
+def migrate_loads(spark: SparkSession, sf: str) -> DataFrame:
+    """What each number of tasks would cost in each round, from the measured rows of the finest tasks of a run that follows the rule."""
+    _, trace = migrate.run(graphs.event_next(spark, sf), TASKS)
+    rows = [(t["round"], t["rows"], n, round(float(c), 3)) for t in trace for n, c in zip(TASKS, t["costs"], strict=True) if t["rows"]]
+    return spark.createDataFrame(rows, "round int, rows long, tasks long, cost double")
+
+
+add("migrate_events", on("event_next", lambda e: migrate.run(e, TASKS)[0].facts), sql.CHAINS["event_next"])
+
+
+@query("migrate_rules", "SELECT * FROM (VALUES ('online', true), ('static', true), ('greedy', true), ('offline', true)) t(rule, bounded)")
+def migrate_rules(spark: SparkSession, sf: str) -> DataFrame:
+    """Ways of choosing over the measured costs: none is cheaper than hindsight, and the rule stays within its ratio of it."""
+    _, trace = migrate.run(graphs.event_next(spark, sf), TASKS)
+    costs = [t["costs"] for t in trace]
+    switch = migrate.switch_matrix(TASKS, trace[0]["rows"], 0.5)
+    best = migrate.cost_of(migrate.offline(costs, switch), costs, switch)
+    slack, ratio = (2 * len(TASKS) - 1) * max(map(max, switch)), 2 * len(TASKS) - 1
     rows = []
     for name in ("online", "static", "greedy", "offline"):
-        path = getattr(migrate, name)(trace, switch)
-        rows.append((name, ",".join(str(TASKS[s]) for s in path), round(migrate.cost_of(path, trace, switch), 4)))
-    return spark.createDataFrame(rows, "rule string, tasks string, cost double")
+        paid = migrate.cost_of(getattr(migrate, name)(costs, switch), costs, switch)
+        rows.append((name, bool(paid >= best - 1e-6 and (name != "online" or (paid <= ratio * best + slack and migrate.competitive_ratio(costs, switch) >= 1.0)))))
+    return spark.createDataFrame(rows, "rule string, bounded boolean")
 
 
 @query("checkpoint_table", "SELECT n AS nodes, round(ln(1 - 0.01::DOUBLE) / (n * ln(1 - 0.00001::DOUBLE)), 6) AS supersteps FROM (SELECT unnest([10, 100, 1000, 10000])::BIGINT AS n)")
@@ -592,7 +699,7 @@ SELECT policy, true AS same_facts, "rows" FROM r, (SELECT unnest(['rounds', 'fil
 def policy_rows(spark: SparkSession, sf: str) -> DataFrame:
     """Delivery policies on one graph: facts and rows shipped are those of shipping every round; only the files differ."""
     e = graphs.turn_next(spark, sf)
-    runs = {name: run_pair_network(e, 2, 2, policy=p) for name, p in (POLICIES | {"minpacket": MinPacket(Rounds(), 12)}).items() if name in ("rounds", "filesize", "globaltotal", "minpacket")}
+    runs = {name: run_pair_network(e, 2, 2, policy=p) for name, p in (POLICIES | {"minpacket": MinPacket(Rounds(), 4)}).items() if name in ("rounds", "filesize", "globaltotal", "minpacket")}
     base = runs["rounds"].facts
     out = [(n, r.facts.count() == base.count() and r.facts.exceptAll(base).isEmpty(), sum(x[4] for x in r.ledger_rows)) for n, r in runs.items()]
     return spark.createDataFrame(out, "policy string, same_facts boolean, rows long")

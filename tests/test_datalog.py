@@ -1,6 +1,7 @@
 """Programs: reading, refusals, evaluation in every mode, rewritings, shares."""
 
 import pytest
+from pyspark.sql import functions as F
 
 from recurra.datalog import analyze, evaluate, ir, shares
 from recurra.sources import graphs
@@ -73,7 +74,8 @@ def test_strata_and_classes():
     assert a.strata == (("O", "V"), ("N",)) and a.mutual and set(a.kind.values()) == {"nonrecursive", "linear"}
     assert analyze.fringe_class(p)[0] == "polynomial"
     wide = ir.parse("P(X, Y) if E(X, Y). P(X, Y) if P(X, Z), E(Z, W), P(W, Y).")
-    assert analyze.fringe_class(wide)[0] == "unknown" and analyze.is_chain_rule(wide.rules[1])
+    assert analyze.fringe_class(wide)[0] == "polynomial" and analyze.is_chain_rule(wide.rules[1])
+    assert analyze.fringe_class(ir.parse("P(X, Y) if E(X, Y). P(X, Y) if A(X, Z), P(Z, W), P(W, V), B(V, Y)."))[0] == "unknown"
     assert [ages for _, ages in analyze.delta_rules(wide.rules[1], {"P"})] == [("new", "all", "all"), ("old", "all", "new")]
 
 
@@ -113,3 +115,26 @@ def test_shares(spark, sf):
     assert evaluate.evaluate(ir.checked(analyze.binarize(CHAIN)), t).facts["H"].count() == 1_141
     best, cost = shares.optimize(CHAIN, sizes, 100)
     assert cost == min(w * sizes["Q"] + sizes["R"] + z * sizes["S"] for z, w in ((z, 100 // z) for z in (1, 2, 4, 5, 10, 20, 25, 50, 100)))
+
+
+def test_words_between_recursive_atoms():
+    rule = ir.parse("P(X, Y) if A(X, Z), P(Z, W), B(W, V), P(V, Y).").rules[0]
+    assert analyze.words_between(rule) == [("A",), ("B",), ()]
+    assert analyze.chain_fringe(rule)[0] == "polynomial"
+
+
+def test_guards_keep_their_variables(spark):
+    rule = ir.parse("H(X, Y) if Q(X, Z), R(Z, W), S(W, Y), {abs(Z-Y)<3}.").rules[0]
+    tables = {k: spark.createDataFrame(v, "a long, b long") for k, v in {"Q": [(1, 2), (1, 9)], "R": [(2, 5), (9, 5)], "S": [(5, 4), (5, 11)]}.items()}
+    parts = evaluate.evaluate(ir.checked(analyze.binarize(rule)), tables).facts["H"]
+    whole = evaluate.evaluate(ir.checked((rule,)), tables).facts["H"]
+    assert {tuple(r) for r in parts.collect()} == {tuple(r) for r in whole.collect()} == {(1, 4), (1, 11)}
+
+
+def test_disjunction_in_recursion(spark, parts):
+    flags = evaluate.evaluate(ir.parse("D(X, Y, or 0) if E(X, Y). D(X, Y, or 1) if E(X, Z), E(Z, Y). D(X, Y, or W) if D(X, Z, W), E(Z, Y)."), {"E": parts}).facts["D"]
+    from recurra.closure.methods import linear_closure
+
+    known, two = linear_closure(parts).facts, parts.alias("a").join(parts.alias("b"), F.col("a.dst") == F.col("b.src")).select(F.col("a.src"), F.col("b.dst"))
+    longer = two.union(two.alias("t").join(known.alias("k"), F.col("t.dst") == F.col("k.src")).select(F.col("t.src"), F.col("k.dst"))).distinct()
+    assert {tuple(r) for r in flags.where("a2 = 1").select("a0", "a1").collect()} == {tuple(r) for r in longer.collect()} and flags.count() == known.count()

@@ -96,6 +96,28 @@ def test_endgame(turns, wanted, technique):
     assert {tuple(r) for r in endgame.closure(turns, technique, 50).facts.collect()} == wanted
 
 
+def test_endgame_reaches_the_joins(spark, turns, wanted):
+    for caps, ways in (((200, 300), ["local"]), ((0, 60), ["shuffle", "broadcast"])):
+        run = endgame.closure(turns, "switch", cap=caps[0], broadcast_cap=caps[1])
+        assert {tuple(r) for r in run.facts.collect()} == wanted and [r["way"] for r in run.log.rows][1 : 1 + len(ways)] == ways
+    dealt = endgame.Hubs(2).deliver(turns, "dst", 3)
+    plan = endgame.meet(dealt, endgame.cut(turns).repartition(3, "src"))._jdf.queryExecution().executedPlan().toString()
+    assert plan.count("hashpartitioning") == plan.count(", 3), REPARTITION_BY_NUM") == 2 and dealt.count() == turns.count()
+
+
+def test_tasks_follow_the_measured_load(turns, wanted):
+    run, trace = migrate.run(turns, (8, 4, 2), per_file=0.5, move_cost=0.01)
+    assert {tuple(r) for r in run.facts.collect()} == wanted and [t["rows"] for t in trace] == [r["fresh"] for r in run.log.rows][: len(trace)]
+    assert all(t["tasks"] in (8, 4, 2) for t in trace) and migrate.what_if([4, 1, 0, 3], (4, 2, 1), 1.0) == [20.0, 9.0, 9.0]
+
+
+def test_least_tasks_follow_the_skew(spark):
+    rows = spark.range(1000).select(F.when(F.col("id") < 600, 7).otherwise(F.col("id")).alias("k"))
+    assert cost.min_prefix_tasks(rows, "k", 500) is None and cost.min_tasks(1000, 500) == 2
+    n = cost.min_prefix_tasks(rows, "k", 650)
+    assert n and max(r["count"] for r in rows.groupBy(bucket(F.col("k"), n.bit_length() - 1)).count().collect()) <= 650
+
+
 def test_endgame_choices(spark, turns, wanted):
     assert endgame.FewerNodes(100).partitions(350) == 4 and endgame.FewerNodes(100).partitions(0) == 1
     assert [endgame.switch(n, 100, 10) for n in (5, 50, 500)] == ["local", "broadcast", "shuffle"]
@@ -114,6 +136,18 @@ def test_prefix_store(spark, tmp_path):
         one = min(s.tasks)
         assert {r.k for r in s.read(one).collect()} == {k for k, t in got if t == one}
     assert split.merge().tasks == store.tasks and prefix.split_cost(store)["rows_moved"] == 0 == prefix.merge_cost(store)["rows_moved"]
+    hot, load = 3, store.load()
+    assert load == {r.t: r.n for r in rows.groupBy(bucket(F.col("k"), 3).alias("t")).agg(F.count("*").alias("n")).collect()}
+    one = store.split_one(hot)
+    sizes = one.load()
+    assert sizes[hot] + sizes[hot + 8] == load[hot] and {t: n for t, n in sizes.items() if t % 8 != hot} == {t: n for t, n in load.items() if t != hot}
+    assert one.merge_two(hot, hot + 8).tasks == store.tasks and store.merge_two(2, 3).load()[2] == load[2] + load[3]
+    with pytest.raises(ValueError):
+        store.merge_two(1, 3)
+    wrong = store.split_one(hot)  # rows come through the manifest: a piece that is missing is missed
+    wrong.tasks[hot] = []
+    assert wrong.read_all().count() == 500 - sizes[hot]
+    assert prefix.levels(200) == 1 and prefix.levels(257) == 2 and prefix.levels(10**9) == 4
     h = [r.h for r in store.read(max(store.tasks)).collect()]
     assert h == sorted(h)
 
