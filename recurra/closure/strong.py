@@ -11,6 +11,8 @@ from recurra.operators.components import components
 from recurra.runtime.loop import Fixpoint
 from recurra.runtime.storage import cut
 
+STEPS = 4  # edges that one job follows
+FAIR = 0.1
 INNER = {"doubling": doubling_closure, "nonlinear": nonlinear_closure, "balanced": balanced_closure, "left": linear_closure}
 
 
@@ -37,34 +39,44 @@ def strong_components(edges: DataFrame, method: str = "forward_backward") -> Dat
         colour = _spread_least(left)
         same = left.join(colour.select(F.col("node").alias("src"), F.col("colour").alias("a")), "src").join(colour.select(F.col("node").alias("dst"), F.col("colour").alias("b")), "dst").where("a = b")
         inside = cut(same.select(F.col("dst").alias("src"), F.col("src").alias("dst"), F.col("a").alias("colour")))
+        if not inside.limit(1).count():
+            break  # nodes of one component share a colour, so there are no cycles left
         found = _reach_back(inside)
         done = found if done is None else cut(done.union(found))
         gone = found.select("node")
-        left = cut(left.join(gone.withColumnRenamed("node", "src"), "src", "left_anti").join(gone.withColumnRenamed("node", "dst"), "dst", "left_anti").select("src", "dst"))
+        left = cut(same.join(gone.withColumnRenamed("node", "src"), "src", "left_anti").join(gone.withColumnRenamed("node", "dst"), "dst", "left_anti").select("src", "dst"))
     if done is None:
         return every.select("node", F.col("node").alias("component"))
     return every.join(done, "node", "left").select("node", F.coalesce("component", "node").alias("component"))
 
 
 def _trim(e: DataFrame) -> DataFrame:
-    """Drop nodes without edges in or out until every node has both."""
+    """Drop nodes without edges in or out, STEPS layers a job, while that takes away a fair share of the edges.
+
+    Trimming only saves work later, so long tails are left to the colouring, which settles many of them at once.
+    """
     n = e.count()
     while n:
-        e = cut(e.join(e.select(F.col("dst").alias("src")).distinct(), "src", "left_semi").join(e.select(F.col("src").alias("dst")).distinct(), "dst", "left_semi").select("src", "dst"))
+        rest = e
+        for _ in range(STEPS):
+            rest = rest.join(rest.select(F.col("dst").alias("src")).distinct(), "src", "left_semi").join(rest.select(F.col("src").alias("dst")).distinct(), "dst", "left_semi").select("src", "dst")
+        e = cut(rest)
         m = e.count()
-        if m == n:
+        if m > n * (1 - FAIR):
             break
         n = m
     return e
 
 
 def _spread_least(e: DataFrame) -> DataFrame:
-    """(node, colour): the least node that reaches each node."""
+    """(node, colour): the least node that reaches each node; STEPS edges a job."""
     state = cut(nodes(e).withColumn("colour", F.col("node")))
     total = None
     while True:
-        offers = e.join(state.select(F.col("node").alias("src"), "colour"), "src").select(F.col("dst").alias("node"), "colour")
-        state = cut(state.union(offers).groupBy("node").agg(F.min("colour").alias("colour")))
+        for _ in range(STEPS):
+            offers = e.join(state.select(F.col("node").alias("src"), "colour"), "src").select(F.col("dst").alias("node"), "colour")
+            state = state.union(offers).groupBy("node").agg(F.min("colour").alias("colour"))
+        state = cut(state)
         now = state.agg(F.sum(F.col("colour").cast("decimal(38,0)"))).first()[0]
         if now == total:
             return state
@@ -72,12 +84,15 @@ def _spread_least(e: DataFrame) -> DataFrame:
 
 
 def _reach_back(inside: DataFrame) -> DataFrame:
-    """(node, component): over reversed edges within a colour, what its root reaches."""
+    """(node, component): over reversed edges within a colour, what its root reaches; STEPS edges a job."""
     found = cut(inside.select(F.col("colour").alias("node"), F.col("colour").alias("component")).distinct())
     newest = found
     while newest.limit(1).count():
-        step = inside.join(newest.select(F.col("node").alias("src"), "component"), "src").select(F.col("dst").alias("node"), "component").distinct()
-        newest = cut(step.join(found, ["node", "component"], "left_anti"))
+        front, every = newest, newest.where("false")
+        for _ in range(STEPS):
+            front = inside.join(front.select(F.col("node").alias("src"), "component"), "src").select(F.col("dst").alias("node"), "component").distinct()
+            every = every.union(front)
+        newest = cut(every.distinct().join(found, ["node", "component"], "left_anti"))
         found = cut(found.union(newest))
     return found
 

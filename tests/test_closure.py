@@ -1,5 +1,7 @@
 """Closure methods on micro graphs with known values, against each other and against the serial closure."""
 
+import random
+
 import pytest
 from pyspark.sql import functions as F
 
@@ -181,3 +183,12 @@ def test_durable_fixpoint_resumes(spark, sf, tmp_path):
     assert facts.count() == 191 and made == 4
     assert durable.run(spark, path, lambda: e, step, ["src", "dst"])[1] == 0
     assert [r.facts for r in durable.sizes(spark, path).collect()][-1] == 0
+
+
+def test_strong_components_of_long_tails_and_cycles(spark):
+    rng = random.Random(8)
+    edges = [(k + 1, k) for k in range(40)] + [(100 + k, 100 + (k + 1) % 30) for k in range(30)] + [(200, 101), (105, 300), (300, 301), (301, 300), (301, 40)]
+    edges += [(500 + rng.randrange(40), 500 + rng.randrange(40)) for _ in range(60)]
+    df = spark.createDataFrame(sorted(set(edges)), "src long, dst long")
+    got, want = ({tuple(r) for r in strong_components(df, m).collect()} for m in ("forward_backward", "closure"))
+    assert got == want
