@@ -2,14 +2,16 @@
 
 from __future__ import annotations
 
+import time
 from collections.abc import Callable, Iterable, Iterator
 
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Observation
 from pyspark.sql import functions as F
 
-from recurra.closure.methods import PAIR, compose
+from recurra.closure.methods import PAIR
 from recurra.model import edge_set
+from recurra.network.cost import task_seconds
 from recurra.runtime.loop import Fixpoint, Levels, RoundLog
 from recurra.runtime.storage import cut
 
@@ -19,19 +21,31 @@ SERIAL_CAP = 2_000_000
 def iterated_passes(edges: DataFrame, locality: bool = False, max_rounds: int = 10_000) -> Fixpoint:
     """A sequence of blocking map-reduce passes: every pass reads the whole result again and writes it anew.
 
-    ``locality`` keeps the edges partitioned by the join key where they are used, so that only the result is shipped.
+    ``locality`` keeps the edges dealt out by the join key where they are used, so that they are not shipped again. The log
+    holds what the stages of each pass measured: candidates of the join, rows shipped, and seconds.
     """
-    e = cut(edge_set(edges))
-    m = e.count()
-    held = cut(e.repartition(F.col("src"))) if locality else e
-    p, size, log = e, m, RoundLog()
-    for number in range(1, max_rounds + 1):
-        p = cut(compose(p, held).union(p).distinct())
-        new = p.count()
-        log.add(round=number, candidates=size, distinct=new, fresh=new - size, seconds=0.0, shipped=size + (0 if locality else m))
-        if new == size:
-            return Fixpoint(p, log, Levels([(p, size)]))
-        size = new
+    spark, e = edges.sparkSession, cut(edge_set(edges))
+    size, log, p = e.count(), RoundLog(), e
+    n = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    held = e.repartition(n, "src").persist() if locality else e
+    try:
+        if locality:
+            held.count()
+        for number in range(1, max_rounds + 1):
+            start, seen = time.time(), Observation()
+            ahead = p.select("src", F.col("dst").alias("mid")).repartition(n, "mid") if locality else p.select("src", F.col("dst").alias("mid"))
+            made = ahead.join(held.select(F.col("src").alias("mid"), "dst").hint("merge"), "mid").select("src", "dst").observe(seen, F.count(F.lit(1)).alias("n"))
+            grown: list[DataFrame] = []
+            measured = task_seconds(spark, lambda grown=grown, made=made, p=p: grown.append(cut(made.union(p).distinct())))
+            p = grown[0]
+            new = p.count()
+            log.add(round=number, candidates=seen.get["n"], distinct=new, fresh=new - size, seconds=time.time() - start, shipped=measured["shipped"], task_seconds=measured["seconds"])
+            if new == size:
+                return Fixpoint(p, log, Levels([(p, size)]))
+            size = new
+    finally:
+        if locality:
+            held.unpersist()
     raise RuntimeError("no fixpoint")
 
 

@@ -89,25 +89,27 @@ def hub_files(ledger: DataFrame, hubs: int) -> DataFrame:
     return up.union(down)
 
 
-def task_seconds(spark: SparkSession, work: Callable[[], object]) -> dict[str, float]:
-    """Seconds that the tasks of ``work`` ran, the rent of their machines, against the rows that they read and wrote.
-
-    From the metrics that Spark keeps of its stages, so it counts tasks and not the wall clock.
-    """
+def stage_metrics(spark: SparkSession) -> dict[tuple[int, int], tuple[int, int, int]]:
+    """By stage and attempt, as Spark keeps them: milliseconds that tasks ran, rows in and out of them, and rows shuffled."""
     store = spark.sparkContext._jsc.sc().statusStore()
+    found, out = store.stageList(None, False, False, spark.sparkContext._gateway.new_array(spark._jvm.double, 0), spark._jvm.java.util.ArrayList()), {}
+    for i in range(found.size()):
+        x = found.apply(i)
+        moved = x.shuffleReadRecords() + x.shuffleWriteRecords()
+        out[(x.stageId(), x.attemptId())] = (x.executorRunTime(), x.inputRecords() + x.outputRecords() + moved, x.shuffleWriteRecords())
+    return out
 
-    def stages() -> dict[tuple[int, int], tuple[int, int]]:
-        found, out = store.stageList(None, False, False, spark.sparkContext._gateway.new_array(spark._jvm.double, 0), spark._jvm.java.util.ArrayList()), {}
-        for i in range(found.size()):
-            x = found.apply(i)
-            out[(x.stageId(), x.attemptId())] = (x.executorRunTime(), x.inputRecords() + x.shuffleReadRecords() + x.outputRecords() + x.shuffleWriteRecords())
-        return out
 
-    before = stages()
+def task_seconds(spark: SparkSession, work: Callable[[], object]) -> dict[str, float]:
+    """Seconds that the tasks of ``work`` ran, the rent of their machines, against the rows that they read, wrote and shipped.
+
+    From the metrics of its stages, so it counts tasks and not the wall clock.
+    """
+    before = stage_metrics(spark)
     work()
-    made = [v for k, v in stages().items() if k not in before]
-    seconds, rows = sum(t for t, _ in made) / 1000, sum(n for _, n in made)
-    return {"stages": len(made), "seconds": seconds, "rows": rows, "seconds_per_row": seconds / rows if rows else 0.0}
+    made = [v for k, v in stage_metrics(spark).items() if k not in before]
+    seconds, rows = sum(v[0] for v in made) / 1000, sum(v[1] for v in made)
+    return {"stages": len(made), "seconds": seconds, "rows": rows, "shipped": sum(v[2] for v in made), "seconds_per_row": seconds / rows if rows else 0.0}
 
 
 def checkpoint_interval(nodes: int, p_fail: float, target: float) -> float:

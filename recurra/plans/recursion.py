@@ -344,6 +344,16 @@ add("descend_geo", on("geo_tree", lambda e: reach_from(e, e.where(F.col("src") =
 # Other ways to run recursion.
 add("passes_turns", on("turn_next", lambda e: baselines.iterated_passes(e).facts), sql.CHAINS["turn_next"])
 add("passes_local_turns", on("turn_next", lambda e: baselines.iterated_passes(e, locality=True).facts), sql.CHAINS["turn_next"])
+
+
+@query("passes_shipped_orders", "SELECT true AS measured, true AS locality_saves")
+def passes_shipped_orders(spark: SparkSession, sf: str) -> DataFrame:
+    """Rows that the passes shipped, as their stages measured them: edges that stay where they are used are not shipped again."""
+    e = graphs.order_next(spark, sf)
+    plain, local = (sum(r["shipped"] for r in baselines.iterated_passes(e, locality, 30).log.rows) for locality in (False, True))
+    return spark.createDataFrame([(plain > 0 and local > 0, local < plain)], "measured boolean, locality_saves boolean")
+
+
 add("sql_recursive_turns", on("turn_next", baselines.sql_recursive_closure), sql.CHAINS["turn_next"])
 add("bsp_labels", on("copy_cluster", lambda e: bsp.least_labels(e, faults=[2]).vertices.select(F.col("id").alias("node"), F.col("state").alias("component"))), ORACLES["components_copies"])
 add("single_kind_turns", on("turn_next", lambda e: run_fused_network(e).facts), sql.CHAINS["turn_next"])
