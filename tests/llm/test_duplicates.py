@@ -251,3 +251,30 @@ def test_block_chains_settle():
     i = np.arange(4999)
     names = np.random.default_rng(1).permutation(5000) + 7
     assert set(embedding_dups.settle(5000, i, i + 1, names).tolist()) == {7}
+
+
+@pytest.mark.parametrize("tile", [4, 256])
+def test_tiles_join_what_is_similar(spark, tile):
+    rng = random.Random(tile)
+    texts, groups = {}, []
+    for g in range(6):
+        base = prose(700 + g, 150).lower().split()
+        for i in range(11):
+            words = list(base)
+            for at in rng.sample(range(150), 1 + 2 * (i % 7)):
+                words[at] = f"w{g}x{i}x{at}"
+            t = " ".join(words)
+            fp = near_copies.digest(t.encode().split())
+            texts[fp] = t
+            groups.append((g, fp))
+    parts = {fp: fp for _, fp in groups}
+    main = {g: max(fp for h, fp in groups if h == g) for g in range(6)}
+    df = spark.createDataFrame([(g, fp, parts[fp], main[g]) for g, fp in groups], "value long, fp long, part long, main long")
+    sets = near_copies.shingle_sets(spark.createDataFrame([(t,) for t in texts.values()], "text string"), 5, "text")
+    got = [(r.a, r.b) for r in near_copies.compared(df, sets, 0.8, tile).collect()]
+    grams = {fp: {tuple(w[k : k + 5]) for k in range(len(w) - 4)} for fp, w in ((fp, t.split()) for fp, t in texts.items())}
+    fps = sorted(texts)
+    near = [(i, j) for i in range(len(fps)) for j in range(i) if len(grams[fps[i]] & grams[fps[j]]) >= 0.8 * len(grams[fps[i]] | grams[fps[j]])]
+    at = {fp: i for i, fp in enumerate(fps)}
+    assert all((max(at[a], at[b]), min(at[a], at[b])) in near for a, b in got)
+    assert roots(len(fps), [(at[a], at[b]) for a, b in got]) == roots(len(fps), near) and len(set(roots(len(fps), near))) > 6
