@@ -73,8 +73,9 @@ PAIR = ["src_task", "dst_task"]
 class Channel:
     """One kind of files: how they are delivered, and the two lists that tell repeated ones."""
 
-    def __init__(self, run: Run, mode: str, lists: bool = True):
+    def __init__(self, run: Run, mode: str, lists: bool = True, nodes: int | None = None):
         self.run, self.mode, self.lists = run, mode, lists
+        self.nodes = nodes  # where given, one file travels between two nodes, and task t runs on node t mod nodes
         self.shipped: set[tuple] = set()  # the master's list
         self.received: set[tuple] = set()  # the recipients' lists, each of which holds its own destination
 
@@ -103,7 +104,7 @@ class Channel:
         self.shipped |= set(files)
         size: dict[tuple[int, int], int] = defaultdict(int)
         for (a, _, b), n in files.items():
-            size[(a, b)] += n
+            size[(a, b) if self.nodes is None else (a if a < 0 else a % self.nodes, b % self.nodes)] += n
         self.run.ledger_rows += [(step, kind, a, b, n, resent) for (a, b), n in sorted(size.items())]
         if resent:
             self.run.recovery["resent_rows"] += sum(files.values())
@@ -128,10 +129,13 @@ def _failing(faults: list[Fault], step: int, kind: str) -> tuple[list[int], dict
 
 
 def run_pair_network(
-    edges: DataFrame, join_bits: int = 4, dup_bits: int = 4, hash_fn: str = "md5", policy=None, faults: Iterable[Fault] = (), recovery: str = "idempotent", checkpoint_every: int = 2, max_steps: int = 1_000
+    edges: DataFrame, join_bits: int = 4, dup_bits: int = 4, hash_fn: str = "md5", policy=None, faults: Iterable[Fault] = (), recovery: str = "idempotent", checkpoint_every: int = 2, max_steps: int = 1_000, nodes: int | None = None
 ) -> Run:
     """The nonlinear closure on two kinds of tasks. Results are the same for every policy and recovery mode.
 
+    With ``nodes`` the tasks' files between two nodes are bundled into one and sorted out where they arrive: the ledger then
+    has a row for each pair of nodes.
+
     A failed Join task has lost the pairs that it stored, a Dup-elim task those that it knows: both are read from the files of
     their senders, which hold every pair with the step that shipped it.
     """
@@ -147,7 +151,7 @@ def run_pair_network(
     nothing = e.select(F.lit(0).alias("task"), "src", "dst", F.lit(0).alias("step")).where("false")
     # ``known`` and ``stored`` are the tasks' memories: pairs by task, with the step in which their file came.
     state = {"known": nothing, "stored": nothing, "to_dup": to_dup, "to_join": to_dup.where("false"), "for_dup": [], "for_join": []}
-    channels = {"join": Channel(run, recovery), "dup": Channel(run, recovery)}
+    channels = {"join": Channel(run, recovery, nodes=nodes), "dup": Channel(run, recovery, nodes=nodes)}
     first, saved, step = dict(state), (0, dict(state)), 0
 
     def of_join(task: int) -> DataFrame:

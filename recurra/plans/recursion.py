@@ -694,6 +694,9 @@ add("files_per_round", lambda s, d: cost.files_per_step(run_pair_network(graphs.
 add("idle_turns", lambda s, d: cost.idle(run_pair_network(graphs.turn_next(s, d)).ledger), f"{TURN_LEDGER}, t AS (SELECT step, kind, b, sum(n) AS n FROM ledger GROUP BY ALL), m AS (SELECT step, kind, (max(n) * count(*) - sum(n))::BIGINT AS idle FROM t GROUP BY ALL) SELECT step, sum(idle)::BIGINT AS idle FROM m GROUP BY step")
 
 
+add("node_files_per_round", lambda s, d: cost.files_per_step(run_pair_network(graphs.turn_next(s, d), nodes=4).ledger), f'{TURN_LEDGER}, n AS (SELECT step, kind, CASE WHEN a < 0 THEN a ELSE a % 4 END AS a, b % 4 AS b, sum(n) AS n FROM ledger GROUP BY ALL) SELECT step, kind, count(*) AS files, sum(n)::BIGINT AS "rows" FROM n GROUP BY ALL')
+
+
 @query("round_log_events", f"""WITH p AS (SELECT a.g, a.k AS i, b.k AS j, ceil(log2(b.k - a.k))::INT AS r FROM {RANKED} a JOIN {RANKED} b ON a.g = b.g AND a.k < b.k),
 c AS (SELECT greatest(ceil(log2(d1)), ceil(log2(d2)))::INT + 1 AS round, d1 + d2 AS d, m FROM (SELECT unnest(range(1, 400)) AS d1), (SELECT unnest(range(1, 400)) AS d2), (SELECT j - i AS w, count(*) AS m FROM p GROUP BY 1) WHERE w = d1 + d2),
 f AS (SELECT r AS round, count(*) AS fresh FROM p GROUP BY r)

@@ -203,6 +203,39 @@ def by_day(spark: SparkSession, sf: str) -> str:
     return base
 
 
+def bucketed(spark: SparkSession, sf: str) -> DataFrame:
+    """Two tables bucketed by the shared key, joined without a shuffle."""
+    orders, lines = (f"recurra_{uuid4().hex}" for _ in range(2))
+    readers.write_bucketed(t(spark, sf, "orders").select(F.col("o_orderkey").alias("k"), "o_custkey"), orders, "k", 4)
+    readers.write_bucketed(t(spark, sf, "lineitem").select(F.col("l_orderkey").alias("k"), "l_partkey"), lines, "k", 4)
+    joined = spark.table(orders).join(spark.table(lines).hint("merge"), "k")
+    return joined.groupBy("o_custkey").agg(F.count("*").alias("n"), F.sum("l_partkey").alias("parts"))
+
+
+add("sink_bucketed", bucketed, "SELECT o_custkey, count(*) AS n, sum(l_partkey)::BIGINT AS parts FROM orders JOIN lineitem ON l_orderkey = o_orderkey GROUP BY o_custkey")
+
+
+def reported(spark: SparkSession, sf: str) -> DataFrame:
+    """A report as one JSON file, read again."""
+    path = f"{scratch(spark)}/report"
+    readers.write_report(t(spark, sf, "lineitem").groupBy("l_returnflag").agg(F.count("*").alias("n")), path)
+    return spark.read.schema("l_returnflag string, n long").json(path)
+
+
+add("sink_report", reported, "SELECT l_returnflag, count(*) AS n FROM lineitem GROUP BY l_returnflag")
+
+
+def streamed_degrees(spark: SparkSession, sf: str) -> DataFrame:
+    """Out-degrees of an edge stream, kept up over its files."""
+    base = scratch(spark)
+    graphs.part_dag(spark, sf).repartition(3).write.parquet(f"{base}/in")
+    stream = readers.edges_stream(spark, f"{base}/in").groupBy("src").agg(F.count("*").alias("degree"))
+    return run_to_table(stream, f"recurra_{uuid4().hex}", f"{base}/state", "complete")
+
+
+add("st_edges", streamed_degrees, f"SELECT src, count(*) AS degree FROM ({sql.GRAPHS['part_dag']}) GROUP BY src")
+
+
 def windowed(spark: SparkSession, sf: str, window, keys: list[str], columns: list) -> DataFrame:
     base = by_day(spark, sf)
     stream = events_stream(spark, f"{base}/in", 100).withWatermark("ts", "60 days").groupBy(window, *keys).agg(F.count("*").alias("n"))
