@@ -558,9 +558,9 @@ TASKS = (64, 32, 16, 8)
 FRESH = f"SELECT ceil(log2(b.k - a.k))::INT AS round, b.node AS dst FROM {RANKED} a JOIN {RANKED} b ON a.g = b.g AND a.k < b.k"
 
 
-@query("migrate_loads", f"""WITH f AS ({FRESH}), t AS (SELECT unnest([64, 32, 16, 8])::BIGINT AS tasks), l AS (SELECT round, tasks, {sql_bucket('dst', 6)} // (64 // tasks) AS task, count(*) AS n FROM f, t GROUP BY ALL)
+@query("migrate_trace", f"""WITH f AS ({FRESH}), t AS (SELECT unnest([64, 32, 16, 8])::BIGINT AS tasks), l AS (SELECT round, tasks, {sql_bucket('dst', 6)} // (64 // tasks) AS task, count(*) AS n FROM f, t GROUP BY ALL)
 SELECT (round + 1)::INT AS round, sum(n)::BIGINT AS "rows", tasks, round(max(n) + tasks * tasks * 1.0::DOUBLE, 3) AS cost FROM l GROUP BY round, tasks""")
-def migrate_loads(spark: SparkSession, sf: str) -> DataFrame:
+def migrate_trace(spark: SparkSession, sf: str) -> DataFrame:
     """What each number of tasks would cost in each round, from the measured rows of the finest tasks of a run that follows the rule."""
     _, trace = migrate.run(graphs.event_next(spark, sf), TASKS)
     rows = [(t["round"], t["rows"], n, round(float(c), 3)) for t in trace for n, c in zip(TASKS, t["costs"], strict=True) if t["rows"]]
@@ -691,7 +691,7 @@ ledger AS (SELECT step::INT AS step, kind, a, b, sum(n)::BIGINT AS n FROM l GROU
 
 TURN_LEDGER = steps_sql(sql.CHAINS["turn_next"])
 add("files_per_round", lambda s, d: cost.files_per_step(run_pair_network(graphs.turn_next(s, d)).ledger), f'{TURN_LEDGER} SELECT step, kind, count(*) AS files, sum(n)::BIGINT AS "rows" FROM ledger GROUP BY ALL')
-add("idle_turns", lambda s, d: cost.idle(run_pair_network(graphs.turn_next(s, d)).ledger), f"{TURN_LEDGER}, t AS (SELECT step, kind, b, sum(n) AS n FROM ledger GROUP BY ALL), m AS (SELECT step, kind, (max(n) * count(*) - sum(n))::BIGINT AS idle FROM t GROUP BY ALL) SELECT step, sum(idle)::BIGINT AS idle FROM m GROUP BY step")
+add("idle_orders", lambda s, d: cost.idle(run_pair_network(graphs.turn_next(s, d)).ledger), f"{TURN_LEDGER}, t AS (SELECT step, kind, b, sum(n) AS n FROM ledger GROUP BY ALL), m AS (SELECT step, kind, (max(n) * count(*) - sum(n))::BIGINT AS idle FROM t GROUP BY ALL) SELECT step, sum(idle)::BIGINT AS idle FROM m GROUP BY step")
 
 
 add("node_files_per_round", lambda s, d: cost.files_per_step(run_pair_network(graphs.turn_next(s, d), nodes=4).ledger), f'{TURN_LEDGER}, n AS (SELECT step, kind, CASE WHEN a < 0 THEN a ELSE a % 4 END AS a, b % 4 AS b, sum(n) AS n FROM ledger GROUP BY ALL) SELECT step, kind, count(*) AS files, sum(n)::BIGINT AS "rows" FROM n GROUP BY ALL')

@@ -12,7 +12,7 @@ TABLES = "region nation customer supplier part orders lineitem events documents
 SLOW = {"contract_turns", "derivation_compare", "tc_network_orders", "volume_channels", "st_closure_batches", "paths_unsafe_parts"}
 NAMES = [*recursion.QUERIES, *surface.QUERIES]
 # One name of each family; the driver runs them all.
-PICKED = [n for n in NAMES if n in ("tc_doubling_handoff", "scc_handoff", "harmonic_handoff", "components_vectors", "pagerank_suppliers", "spmm_trade", "paths_recovered_parts", "bag_join", "doubling_bound", "chain3_shares", "same_generation_geo", "unreachable_pairs", "weighted_min_parts", "pointsto_parts", "dataflow_revenue", "prefix_split_128", "ex81_split", "hub_files", "files_per_round", "idle_turns", "recovery_report_parts", "prefix_split_one", "prefix_costs", "endgame_ways", "endgame_partitions", "migrate_loads", "guarded_binary", "fringe_classes", "round_log_events", "min_tasks_lines", "st_edges", "sink_bucketed", "mr_difference", "st_late", "st_session") or n.startswith(("op_", "udf", "udaf", "udtf", "src_"))]
+PICKED = [n for n in NAMES if n in ("tc_doubling_handoff", "scc_handoff", "harmonic_handoff", "components_vectors", "pagerank_suppliers", "spmm_trade", "paths_recovered_parts", "bag_join", "doubling_bound", "chain3_shares", "same_generation_geo", "unreachable_pairs", "weighted_min_parts", "pointsto_parts", "dataflow_revenue", "prefix_split_128", "ex81_split", "hub_files", "files_per_round", "idle_orders", "recovery_report_parts", "prefix_split_one", "prefix_costs", "endgame_ways", "endgame_partitions", "migrate_trace", "guarded_binary", "fringe_classes", "round_log_events", "min_tasks_lines", "st_edges", "sink_bucketed", "mr_difference", "st_late", "st_session") or n.startswith(("op_", "udf", "udaf", "udtf", "src_"))]
 
 
 def rows(df):
