@@ -3,8 +3,8 @@
 A 64-bit fingerprint is cut into ``max_bits // 2 + 1`` segments. Two fingerprints within ``max_bits`` agree in one segment up
 to one bit, so each segment is indexed as it is and with each single bit left out; when ``max_bits`` is even the last segment
 needs the exact entry only. Entries are joined by equality and pairs verified by their differing bits. Entries that more
-than ``cap`` fingerprints share are not paired up: their members meet at every value one bit away instead, where a group
-holds at most 65 fingerprints, all within two bits of each other. Copies share a fingerprint and are carried as one.
+than ``cap`` fingerprints share are not paired up: for two bits their members meet at every value one bit away instead, where
+a group holds at most 65 fingerprints, all within two bits of each other. Copies share a fingerprint and are carried as one.
 
 Null and word-less texts have fingerprint zero and are linked like any other; shorter texts than a shingle give their whole
 word sequence as one shingle. Repeated rows share a component. No rows give no rows.
@@ -13,6 +13,7 @@ word sequence as one shingle. Repeated rows share a component. No rows give no r
 from __future__ import annotations
 
 from collections.abc import Callable
+from itertools import combinations
 
 import numpy as np
 import pyarrow as pa
@@ -28,6 +29,7 @@ SHINGLE = 3
 MAX_BITS = 2
 SEED = 42
 CAP = 64
+WITHIN = 4  # bits for which larger entries meet around values: 65 of them for two bits, 2081 for four
 BLOCK = 100_000
 
 
@@ -77,9 +79,9 @@ def entries(max_bits: int) -> tuple[Column, int]:
 def links(fps: DataFrame, max_bits: int = MAX_BITS, cap: int = CAP) -> DataFrame:
     """(a, b) pairs of fingerprints within ``max_bits`` that connect everything that is linked; ``fps`` holds each fingerprint once.
 
-    Entries with up to ``cap`` members give all their pairs. For two bits, the fingerprints of larger entries are joined to
-    the least fingerprint around each value that differs by one bit (two bits apart at most), which loses no connection;
-    for other numbers of bits they give all their pairs too.
+    Entries with up to ``cap`` members give all their pairs. For up to WITHIN bits, the fingerprints of larger entries are
+    joined to the least fingerprint around each value near them, which loses no connection; for more bits they give all
+    their pairs too.
     """
     array, exact = entries(max_bits)
     # Dealt out before they multiply, whatever number of partitions the small table came in.
@@ -88,21 +90,27 @@ def links(fps: DataFrame, max_bits: int = MAX_BITS, cap: int = CAP) -> DataFrame
     full = index.groupBy("entry", "bits").agg(F.count("*").alias("n"), F.min("bit").alias("low"), F.max("bit").alias("high"))
     full = full.where((F.col("n") > 1) & ((F.col("entry") < exact) | (F.col("low") < F.col("high")))).select("entry", "bits", "n")
     met = cut(index.join(full, ["entry", "bits"]))
-    small = met.where(F.col("n") <= cap) if max_bits == 2 else met
+    small = met.where(F.col("n") <= cap) if max_bits <= WITHIN else met
     a, b = small.alias("a"), small.alias("b")
     near = F.bit_count(F.col("a.fp").bitwiseXOR(F.col("b.fp"))) <= max_bits
     pairs = a.join(b, (F.col("a.entry") == F.col("b.entry")) & (F.col("a.bits") == F.col("b.bits")) & (F.col("a.fp") < F.col("b.fp")) & near)
     pairs = pairs.select(F.col("a.fp").alias("a"), F.col("b.fp").alias("b"))
-    if max_bits == 2:
-        pairs = pairs.union(around(met.where(F.col("n") > cap).select("fp").distinct()))
+    if max_bits <= WITHIN:
+        pairs = pairs.union(around(met.where(F.col("n") > cap).select("fp").distinct(), max_bits))
     return pairs.distinct()
 
 
-def around(fps: DataFrame) -> DataFrame:
-    """(a, b): every fingerprint with the least one that shares a value at most one bit from both, so two bits from it at most."""
-    one_off = [F.col("fp"), *(F.col("fp").bitwiseXOR(F.lit(1 << i if i < 63 else -(1 << 63))) for i in range(64))]
-    spread = fps.select("fp", F.explode(F.array(*one_off)).alias("value"))
-    least = spread.groupBy("value").agg(F.min("fp").alias("least"))
+def around(fps: DataFrame, max_bits: int) -> DataFrame:
+    """(a, b): fingerprints within ``max_bits`` that connect all that are.
+
+    Of two fingerprints within k bits, one lies within k // 2 of some value and the other within (k + 1) // 2. So each
+    meets, at every value within the larger radius, the least fingerprint within the smaller one: k bits away at most.
+    """
+    near, far = max_bits // 2, (max_bits + 1) // 2
+    masks = [sum(1 << b for b in bits) for n in range(far + 1) for bits in combinations(range(64), n)]
+    signed = F.lit([m - (1 << 64) if m >> 63 else m for m in masks]).cast("array<long>")
+    spread = fps.select("fp", F.explode(signed).alias("mask")).select("fp", F.col("fp").bitwiseXOR(F.col("mask")).alias("value"), (F.bit_count("mask") <= near).alias("near"))
+    least = spread.where("near").groupBy("value").agg(F.min("fp").alias("least"))
     return spread.join(least, "value").where("least != fp").select(F.col("least").alias("a"), F.col("fp").alias("b"))
 
 

@@ -70,12 +70,24 @@ def test_near_duplicates_and_one_of_each(spark, odd, odd_wide, odd_rows, nothing
     assert simhash.near_duplicates(nothing).collect() == [] and simhash.one_of_each(nothing).collect() == []
 
 
+@pytest.mark.parametrize("bits", [1, 2, 3, 4])
+def test_members_of_large_entries_meet_around_values(spark, bits):
+    rng = random.Random(40 + bits)
+    seeds = [rng.getrandbits(63) for _ in range(4)]
+    fps = sorted({s ^ sum(1 << b for b in rng.sample(range(63), rng.randrange(2 * bits + 1))) for s in seeds for _ in range(8)})
+    got = [(r.a, r.b) for r in simhash.around(spark.createDataFrame([(v,) for v in fps], "fp long"), bits).distinct().collect()]
+    assert all(bin((a ^ b) % (1 << 64)).count("1") <= bits for a, b in got)
+    near = [(i, j) for i, a in enumerate(fps) for j, b in enumerate(fps[:i]) if bin((a ^ b) % (1 << 64)).count("1") <= bits]
+    at = {v: i for i, v in enumerate(fps)}
+    assert roots(len(fps), [(at[a], at[b]) for a, b in got]) == roots(len(fps), near)
+
+
 @pytest.mark.parametrize("bits", [1, 3, 5])
 def test_links_take_any_number_of_bits(spark, bits):
     rng = random.Random(bits)
     seeds = [rng.getrandbits(63) for _ in range(12)]
     fps = sorted({s ^ sum(1 << b for b in rng.sample(range(62), rng.randrange(bits + 2))) for s in seeds for _ in range(12)})
-    got = {(r.a, r.b) for r in simhash.links(spark.createDataFrame([(v,) for v in fps], "fp long"), bits, cap=4).collect()}
+    got = {(r.a, r.b) for r in simhash.links(spark.createDataFrame([(v,) for v in fps], "fp long"), bits, cap=64).collect()}
     assert got == {(a, b) for i, b in enumerate(fps) for a in fps[:i] if bin(a ^ b).count("1") <= bits}
 
 
