@@ -23,6 +23,7 @@ from pyspark.sql import functions as F
 from recurra.llm import planted
 from recurra.llm.boosting import Boosted, Node, fit, threshold
 from recurra.llm.common import fresh_name, text_or_empty
+from recurra.runtime.storage import cut
 
 PRECISION = 0.95
 SAMPLES = 1200  # planted texts a kind
@@ -290,7 +291,7 @@ def redact(docs: DataFrame, precision: float = PRECISION, text_col: str = "text"
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
-    rows = detect(spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text"))
+    rows = cut(detect(spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text")))  # the spans are used several times
     base = F.filter("spans", lambda s: s["rank"] < len(BASE))
     count = lambda k: F.size(F.filter("spans", lambda s: s["rank"] == k)).cast("long")
     return rows.select("doc_id", *(count(k).alias(f"n_{kind}") for k, kind in enumerate(BASE)), F.sha2(joined(base), 256).alias("base_sha256"), joined(F.col("spans")).alias("spans"))

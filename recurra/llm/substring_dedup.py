@@ -13,6 +13,8 @@ Ids may be of any type that has an order. No rows give no rows.
 
 from __future__ import annotations
 
+import re
+import struct
 import unicodedata
 
 import pyarrow as pa
@@ -29,30 +31,29 @@ PASSAGE = 25  # words of a removed run
 OUTER = " \t\r\x0b\x0c.,;:!?\"'()[]*#。！？、"
 #: Scripts that are written without blanks.
 UNSPACED = regex.compile(r"[\p{Han}\p{Hiragana}\p{Katakana}\p{Thai}\p{Lao}\p{Khmer}\p{Myanmar}]")
-ENDS = regex.compile(r"(?<=[.!?])(?=[ \t])|(?<=[。！？])")
-LINE = regex.compile(r"[^\n]+")
+ENDS = re.compile(r"(?<=[.!?])(?=[ \t])|(?<=[。！？])")
+SIGN = re.compile(r"[^\W_]")
 
 
 def units(text: str | None):
     """(number, start, end, words, high, low) of each unit; offsets are code points."""
-    k, text = 0, text or ""
-    ascii_, digest_of = text.isascii(), xxhash.xxh3_128_digest
-    for line in LINE.finditer(text):
-        at = line.start()
-        for part in ENDS.split(line.group()):
+    k, at, text = 0, 0, text or ""
+    ascii_, digest_of, pair = text.isascii(), xxhash.xxh3_128_digest, struct.Struct("<qq").unpack
+    for line in text.split("\n"):
+        for part in ENDS.split(line) if line else ():
             words = part.split()
-            plain = " ".join(words)
-            n = len(words)
-            if not ascii_ and not plain.isascii():
-                plain = unicodedata.normalize("NFKC", plain)
-                n += len(UNSPACED.findall(plain)) // 2
-            plain = plain.lower().strip(OUTER)
-            if plain and any(map(str.isalnum, plain)):
-                digest = digest_of(plain.encode())
-                lead = len(part) - len(part.lstrip())
-                yield k, at + lead, at + lead + len(part.strip()), n, int.from_bytes(digest[:8], "little", signed=True), int.from_bytes(digest[8:], "little", signed=True)
-                k += 1
+            if words:
+                plain, n = " ".join(words), len(words)
+                if not ascii_ and not plain.isascii():
+                    plain = unicodedata.normalize("NFKC", plain)
+                    n += len(UNSPACED.findall(plain)) // 2
+                plain = plain.lower().strip(OUTER)
+                if SIGN.search(plain):
+                    start = at + len(part) - len(part.lstrip())
+                    yield k, start, start + len(part.strip()), n, *pair(digest_of(plain.encode()))
+                    k += 1
             at += len(part)
+        at += 1
 
 
 def unit_table(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
