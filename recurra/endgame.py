@@ -62,7 +62,7 @@ def closure(edges: DataFrame, technique: str = "fewer", target_rows: int = 100_0
         old, every = known.before_last(), known.all()
         if technique == "switch":
             way = switch(rows, broadcast_cap, cap)
-            rest = finish_local(e, new, cap) if way == "local" else None
+            rest = finish_local(e, new, max(cap, LOCAL_CAP)) if way == "local" else None
             plan[number] = (way if way != "local" or rest is not None else "broadcast", n)
             if rest is not None:
                 return rest
