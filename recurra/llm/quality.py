@@ -175,8 +175,12 @@ def bands(rows: DataFrame, keys: list[str], tails: bool = False) -> DataFrame:
 
 
 def drawn(rows: DataFrame, wider: DataFrame, on: list[str]) -> DataFrame:
-    """``rows`` with their edges drawn towards those of ``wider`` by the weight of SHRINK documents."""
-    both = rows.join(wider.select(*on, *(F.col(e).alias(f"w_{e}") for e in EDGES)), on) if on else rows.crossJoin(F.broadcast(wider.select(*(F.col(e).alias(f"w_{e}") for e in EDGES))))
+    """``rows`` with their edges drawn towards those of ``wider`` by the weight of SHRINK documents; without ``on`` it is one row."""
+    if on:
+        both = rows.join(wider.select(*on, *(F.col(e).alias(f"w_{e}") for e in EDGES)), on)
+    else:
+        one = wider.select(*EDGES).first()
+        both = rows.withColumns({f"w_{e}": F.lit(one[e] if one else None).cast("double") for e in EDGES})
     keys = [c for c in rows.columns if c not in EDGES]
     return both.select(*keys, *(((F.col(e) * F.col("n") + F.col(f"w_{e}") * SHRINK) / (F.col("n") + SHRINK)).alias(e) for e in EDGES))
 
@@ -184,7 +188,7 @@ def drawn(rows: DataFrame, wider: DataFrame, on: list[str]) -> DataFrame:
 def fit_bands(measured: DataFrame) -> DataFrame:
     """A row for each cell with its edges, and the outer ones (``most_``) of characters per token in its script and length class.
 
-    From rows with the struct ``m``; ``wider`` of the last step is one row.
+    From rows with the struct ``m``.
     """
     rows = measured.where(~base_failed("m.")).select(*cell("m"), "m.chars_per_token", "m.byte_share", "m.entropy")
     wide = drawn(bands(rows, ["script", "length"], True), bands(rows, [], True), [])
