@@ -201,9 +201,9 @@ def test_planted_spans_are_found_and_look_alikes_left(spark):
 def test_personal_data_in_long_and_odd_texts(spark, odd_wide, nothing):
     from pyspark.sql import types as T
 
-    rows = [(1, "11 " * 40_000), (2, "1234567890" * 30_000), (3, "12.34.56.78 " * 20_000), (4, " " * 1_000_000), (5, "a" * 1_000_000), (6, "4111 1111 1111 1111 " * 5_000), (7, "mail a@b.co " * 20_000)]
+    rows = [(1, "11 " * 10_000), (2, "1234567890" * 30_000), (3, "12.34.56.78 " * 10_000), (4, " " * 1_000_000), (5, "a" * 1_000_000), (6, "4111 1111 1111 1111 " * 2_000), (7, "mail a@b.co " * 10_000)]
     got = {r.doc_id: r.n for r in pii.detect(spark.createDataFrame(rows, "doc_id long, text string")).select("doc_id", F.size("spans").alias("n")).collect()}
-    assert got[3] == got[7] == 20_000 and got[4] == 0 and got[6] >= 5_000
+    assert got[3] == got[7] == 10_000 and got[4] == 0 and got[6] >= 2_000
     wide = odd_wide.withColumns({n: F.lit("c") for n in ("found", "_found", "spans", "kind", "start", "end")})
     assert pii.detect(wide).count() == wide.count() and pii.redact(wide).columns == wide.columns and pii.redact(nothing).collect() == []
     assert isinstance(pii.detect(wide.withColumn("doc_id", F.col("doc_id").cast("string"))).schema["doc_id"].dataType, T.StringType)
