@@ -255,7 +255,8 @@ def margin(model: Boosted, x: Column) -> Column:
 def detect(docs: DataFrame, precision: float = PRECISION, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(doc_id, spans): array of start, rank (order of KINDS), end, kind, sorted; base spans and selected candidates."""
     selector = learn(docs.sparkSession, precision)
-    found = candidates(docs.select(F.col(id_col), F.col(text_col).alias("_text")), "_text", "_found")
+    # Stored, so that the generators and the trees are two plans: as one they are too large to be compiled.
+    found = cut(candidates(docs.select(F.col(id_col), F.col(text_col).alias("_text")), "_text", "_found").select(id_col, "_found"))
     return found.select(id_col, selected(F.col("_found"), selector).alias("spans"))
 
 
@@ -291,7 +292,7 @@ def redact(docs: DataFrame, precision: float = PRECISION, text_col: str = "text"
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
-    rows = cut(detect(spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text")))  # the spans are used several times
+    rows = detect(spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text"))
     base = F.filter("spans", lambda s: s["rank"] < len(BASE))
     count = lambda k: F.size(F.filter("spans", lambda s: s["rank"] == k)).cast("long")
     return rows.select("doc_id", *(count(k).alias(f"n_{kind}") for k, kind in enumerate(BASE)), F.sha2(joined(base), 256).alias("base_sha256"), joined(F.col("spans")).alias("spans"))
