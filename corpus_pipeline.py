@@ -15,7 +15,7 @@ def quality_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFram
 
 
 def simhash_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each group of near-duplicates: five-word shingles with a similarity of 0.8 or more."""
+    """One document of each group of near-duplicates: five-word shingles with a similarity of 0.8 or more, that SimHash or bands let meet."""
     return simhash.one_of_each(docs, find=near_copies.near_copies)
 
 

@@ -1,9 +1,10 @@
-"""Near copies by Jaccard similarity of word shingles, at any similarity that the bands are laid out for.
+"""Near copies by Jaccard similarity of word shingles: SimHash pairs, and min-hash bands for those too far apart for SimHash.
 
-One 64-bit fingerprint tells pairs of similarity 0.8 (ten differing bits, give or take three) from others only with segments
-of a few bits, which every document shares with a large part of the corpus. So pairs come from min-hash bands instead: BANDS
-values of ROWS minima each, of which a pair of similarity 0.8 shares one with a chance of 0.9993, and every pair that meets is
-verified by the Jaccard similarity of its shingle sets. Word sequences that are equal share a digest and are carried as one.
+Texts meet by the SimHash fingerprints of their shingles first, through deletion variants. Pairs of similarity 0.8 are ten
+bits apart, give or take three; segments that find these have a few bits, which every document shares with a large part of the
+corpus. So the pairs beyond a few bits come from min-hash bands: BANDS values of ROWS minima each, of which a pair of
+similarity 0.8 shares one with a chance of 0.9993. Every pair that meets, by either way, is verified by the Jaccard similarity
+of its shingle sets. Word sequences that are equal share a digest and are carried as one.
 
 Groups are not paired up. Every text first meets the least text of one of its groups; where a group still has members in
 several components, these meet members of its largest component. Texts that are apart after that are compared with all
@@ -23,7 +24,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from recurra.llm.common import arrow_map, slices
-from recurra.llm.simhash import named
+from recurra.llm.simhash import MAX_BITS, links, named, of_words
 from recurra.operators.components import components, spread
 from recurra.runtime.storage import cut
 
@@ -67,16 +68,31 @@ def _words(text: str | None) -> list[bytes]:
 
 
 def marks(docs: DataFrame, shingle: int, id_col: str, text_col: str) -> DataFrame:
-    """(id, fp, bands): one narrow pass over the texts."""
+    """(id, fp, sim, bands): one narrow pass over the texts; ``sim`` is the SimHash fingerprint."""
 
     def work(batch):
         ids, texts = batch.column(0), batch.column(1).to_pylist()
         for a, b in slices(texts):
             words = [_words(t) for t in texts[a:b]]
-            yield {id_col: ids.slice(a, b - a), "fp": pa.array(map(digest, words), pa.int64()), "bands": pa.array((bands(shingles(w, shingle)) for w in words), pa.list_(pa.int64()))}
+            yield {
+                id_col: ids.slice(a, b - a),
+                "fp": pa.array(map(digest, words), pa.int64()),
+                "sim": pa.array((of_words(w, shingle) for w in words), pa.int64()),
+                "bands": pa.array((bands(shingles(w, shingle)) for w in words), pa.list_(pa.int64())),
+            }
 
     kind = docs.schema[id_col].dataType.simpleString()
-    return arrow_map(docs.select(id_col, F.col(text_col).cast("string").alias("text")), work, f"`{id_col}` {kind}, fp long, bands array<long>")
+    return arrow_map(docs.select(id_col, F.col(text_col).cast("string").alias("text")), work, f"`{id_col}` {kind}, fp long, sim long, bands array<long>")
+
+
+def simhash_pairs(texts: DataFrame, max_bits: int) -> DataFrame:
+    """(a, b) of the stored ``texts`` (fp, sim) that SimHash links: those of one fingerprint with the least of them, and these
+    with each other by deletion variants. In pairs that many texts share an end with, that end is ``a``."""
+    first = cut(texts.groupBy("sim").agg(F.min("fp").alias("a")))
+    same = spread(texts, "sim", first, "fp").where("fp != a").select("a", F.col("fp").alias("b"))
+    met = cut(links(first.select(F.col("sim").alias("fp")), max_bits).select(F.col("a").alias("sim"), F.col("b").alias("other")))
+    ends = spread(met, "sim", first, "other").select("a", "other")
+    return cut(same.union(ends.join(first.select(F.col("sim").alias("other"), F.col("a").alias("b")), "other").select("a", "b")))
 
 
 def shingle_sets(docs: DataFrame, shingle: int, text_col: str) -> DataFrame:
@@ -105,8 +121,8 @@ def verified(pairs: DataFrame, sets: DataFrame, least: float) -> DataFrame:
     return cut(arrow_map(met.join(two, "b").select("a", "b", "of_a", "of_b"), work, "a long, b long"))
 
 
-def grouped(index: DataFrame, sets: DataFrame, least: float) -> DataFrame:
-    """(node, component) of what is connected by pairs that meet in ``index`` (value, fp, first) and are similar.
+def grouped(index: DataFrame, sets: DataFrame, least: float, near: DataFrame) -> DataFrame:
+    """(node, component) of what is connected by the verified pairs ``near`` and pairs that meet in ``index`` (value, fp, first) and are similar.
 
     ``first`` is the least fp with that value. In pairs that many texts share an end with, that end is ``a``.
     """
@@ -115,7 +131,7 @@ def grouped(index: DataFrame, sets: DataFrame, least: float) -> DataFrame:
     apart = divided(index.select("value", "fp"), found.groupBy(F.col("b").alias("fp")).agg(F.min("a").alias("part")))
     heads = apart.where("part = main").groupBy("value").agg(F.min("fp").alias("a"))
     met = apart.where("part != main").select("value", F.col("fp").alias("b")).join(heads, "value").groupBy("b").agg(F.slice(F.array_sort(F.collect_set("a")), 1, HEADS).alias("a"))
-    found = cut(found.union(verified(met.select(F.explode("a").alias("a"), "b"), sets, least)))
+    found = cut(near.union(found).union(verified(met.select(F.explode("a").alias("a"), "b"), sets, least)))
     reached = components(found, "a", "b")
     parts = reached.select(F.col("node").alias("fp"), F.col("component").alias("part"))
     apart = divided(index.select("value", "fp"), parts)
@@ -182,12 +198,14 @@ def divided(index: DataFrame, parts: DataFrame) -> DataFrame:
     return cut(rows.join(main, "value").select("value", "fp", "part", "main"))
 
 
-def near_copies(docs: DataFrame, shingle: int = SHINGLE, least: float = SIMILARITY, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def near_copies(docs: DataFrame, shingle: int = SHINGLE, least: float = SIMILARITY, id_col: str = "doc_id", text_col: str = "text", max_bits: int = MAX_BITS) -> DataFrame:
     """(doc_id, fp, component_id): ``component_id`` is the least doc_id that links of similarity ``least`` or more reach."""
     marked = cut(marks(docs, shingle, id_col, text_col))
-    first = cut(marked.groupBy("fp").agg(F.min(id_col).alias("first")))
+    first = cut(marked.groupBy("fp").agg(F.min(id_col).alias("first"), F.min("sim").alias("sim")))
+    met = simhash_pairs(first.select("fp", "sim"), max_bits)
     entries = marked.select("fp", "bands").dropDuplicates(["fp"]).select("fp", F.explode("bands").alias("value"))
     full = entries.groupBy("value").agg(F.count("*").alias("n"), F.min("fp").alias("first")).where("n > 1")
     index = cut(entries.join(full, "value"))
-    sets = cut(shingle_sets(docs, shingle, text_col).join(index.select("fp").distinct(), "fp", "left_semi").dropDuplicates(["fp"]))
-    return named(marked.select(id_col, "fp"), first, grouped(index, sets, least), id_col)
+    members = index.select("fp").union(met.select("a")).union(met.select("b")).distinct()
+    sets = cut(shingle_sets(docs, shingle, text_col).join(members, "fp", "left_semi").dropDuplicates(["fp"]))
+    return named(marked.select(id_col, "fp"), first, grouped(index, sets, least, verified(met, sets, least)), id_col)

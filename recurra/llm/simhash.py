@@ -35,7 +35,11 @@ BLOCK = 100_000
 
 def fingerprint(text: str | None, shingle: int = SHINGLE, seed: int = SEED) -> int:
     """Signed 64-bit SimHash over word shingles, repeats included, in blocks so that long texts need no more memory."""
-    words = (text or "").encode().lower().split()
+    return of_words((text or "").encode().lower().split(), shingle, seed)
+
+
+def of_words(words: list[bytes], shingle: int = SHINGLE, seed: int = SEED) -> int:
+    """The fingerprint of a text whose words are known."""
     if not words:
         return 0
     ones, total, digest = np.zeros(64, np.int64), 0, xxhash.xxh64_intdigest

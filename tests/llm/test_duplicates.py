@@ -112,6 +112,20 @@ def test_pipeline_drops_copies_from_similarity_four_fifths_on(spark):
     assert {r.doc_id for r in kept} == set(root)
 
 
+def test_pipeline_links_by_simhash(spark, monkeypatch):
+    """Without a band in common, texts within two bits and of similarity 0.8 meet by their fingerprints alone; equal ones that are not similar stay."""
+    import corpus_pipeline
+
+    base = prose(77, 2000)
+    line = "always the same line here "
+    texts = [base, base + " more", prose(78), line * 400 + "one two", line * 400 + " ".join(f"w{i}" for i in range(7)), prose(79)]
+    sims = [simhash.fingerprint(t, 5) for t in texts]
+    assert all(bin((sims[i] ^ sims[j]) % (1 << 64)).count("1") <= 2 for i, j in ((0, 1), (3, 4)))
+    monkeypatch.setattr(near_copies, "bands", lambda hashes: [int(hashes.sum() >> 1)])
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    assert {r.doc_id for r in corpus_pipeline.simhash_stage(spark, docs, "").collect()} == {0, 2, 3, 4, 5}
+
+
 def brute_vectors(rows, threshold=0.98):
     fit = [(i, np.array(v, float), lab) for i, (_, v, lab) in enumerate(rows) if lab is not None and v and all(x is not None and np.isfinite(x) for x in v) and np.linalg.norm(np.array(v, float))]
     n, pairs = [0] * len(rows), []
