@@ -85,7 +85,7 @@ def links(fps: DataFrame, max_bits: int = MAX_BITS, cap: int = CAP) -> DataFrame
 
     Entries with up to ``cap`` members give all their pairs. For up to WITHIN bits, the fingerprints of larger entries are
     joined to the least fingerprint around each value near them, which loses no connection; for more bits they give all
-    their pairs too.
+    their pairs too. All joins are by sorted shuffles: Spark sizes a table by its input, and the entries multiply after that.
     """
     array, exact = entries(max_bits)
     # Dealt out before they multiply, whatever number of partitions the small table came in.
@@ -93,11 +93,11 @@ def links(fps: DataFrame, max_bits: int = MAX_BITS, cap: int = CAP) -> DataFrame
     index = dealt.select("fp", F.explode(array).alias("e")).select("fp", "e.*")
     full = index.groupBy("entry", "bits").agg(F.count("*").alias("n"), F.min("bit").alias("low"), F.max("bit").alias("high"))
     full = full.where((F.col("n") > 1) & ((F.col("entry") < exact) | (F.col("low") < F.col("high")))).select("entry", "bits", "n")
-    met = cut(index.join(full, ["entry", "bits"]))
+    met = cut(index.join(full.hint("merge"), ["entry", "bits"]))
     small = met.where(F.col("n") <= cap) if max_bits <= WITHIN else met
     a, b = small.alias("a"), small.alias("b")
     near = F.bit_count(F.col("a.fp").bitwiseXOR(F.col("b.fp"))) <= max_bits
-    pairs = a.join(b, (F.col("a.entry") == F.col("b.entry")) & (F.col("a.bits") == F.col("b.bits")) & (F.col("a.fp") < F.col("b.fp")) & near)
+    pairs = a.join(b.hint("merge"), (F.col("a.entry") == F.col("b.entry")) & (F.col("a.bits") == F.col("b.bits")) & (F.col("a.fp") < F.col("b.fp")) & near)
     pairs = pairs.select(F.col("a.fp").alias("a"), F.col("b.fp").alias("b"))
     if max_bits <= WITHIN:
         pairs = pairs.union(around(met.where(F.col("n") > cap).select("fp").distinct(), max_bits))
@@ -115,7 +115,7 @@ def around(fps: DataFrame, max_bits: int) -> DataFrame:
     signed = F.lit([m - (1 << 64) if m >> 63 else m for m in masks]).cast("array<long>")
     spread = fps.select("fp", F.explode(signed).alias("mask")).select("fp", F.col("fp").bitwiseXOR(F.col("mask")).alias("value"), (F.bit_count("mask") <= near).alias("near"))
     least = spread.where("near").groupBy("value").agg(F.min("fp").alias("least"))
-    return spread.join(least, "value").where("least != fp").select(F.col("least").alias("a"), F.col("fp").alias("b"))
+    return spread.join(least.hint("merge"), "value").where("least != fp").select(F.col("least").alias("a"), F.col("fp").alias("b"))
 
 
 def near_duplicates(docs: DataFrame, shingle: int = SHINGLE, max_bits: int = MAX_BITS, cap: int = CAP, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -130,7 +130,7 @@ def named(marked: DataFrame, first: DataFrame, reached: DataFrame, id_col: str)
 
     Copies share an fp and members a component, so both are looked up with heavy values dealt out.
     """
-    part = cut(first.join(reached.withColumnRenamed("node", "fp"), "fp", "left").select("fp", "first", F.coalesce("component", "fp").alias("component")))
+    part = cut(first.join(reached.withColumnRenamed("node", "fp").hint("merge"), "fp", "left").select("fp", "first", F.coalesce("component", "fp").alias("component")))
     least = part.groupBy("component").agg(F.min("first").alias("component_id"))
     names = cut(spread(part, "component", least, "fp").select("fp", "component_id"))
     return spread(marked.withColumn("_deal", F.monotonically_increasing_id()), "fp", names, "_deal").select(id_col, "fp", "component_id")
@@ -143,7 +143,7 @@ def one_of_each(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     found = find(rows, id_col=key, text_col=text_col, **names)
     first = cut(found.where(F.col(key) == F.col("component_id")).select(F.col(f"{key}.none").alias("_none"), F.col(f"{key}.id").alias("_id"), F.col(f"{key}.h").alias("_h")))
     same = (F.col(f"{key}.h") == F.col("_h")) & F.col(f"{key}.id").eqNullSafe(F.col("_id"))
-    kept = rows.join(first, same, "left_semi")
+    kept = rows.join(first.hint("merge"), same, "left_semi")
     if first.count() > first.distinct().count():  # rows equal in id and text
         kept = kept.dropDuplicates([key])
     return kept.drop(key)

@@ -304,3 +304,20 @@ def test_tiles_join_what_is_similar(spark, tile):
     at = {fp: i for i, fp in enumerate(fps)}
     assert all((max(at[a], at[b]), min(at[a], at[b])) in near for a, b in got)
     assert roots(len(fps), [(at[a], at[b]) for a, b in got]) == roots(len(fps), near) and len(set(roots(len(fps), near))) > 6
+
+
+@pytest.mark.parametrize("find", [simhash.near_duplicates])
+def test_growing_tables_are_not_broadcast(spark, monkeypatch, tmp_path, find):
+    """Spark sizes stored and exploded tables too low, so no join may be left to its choice."""
+    rows = [(k, prose(k % 12) + (" more" if k % 3 else ""), "en", "s", 1) for k in range(40)]
+    spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, n_chars long").write.parquet(f"{tmp_path}/docs")
+    docs, plans = spark.read.parquet(f"{tmp_path}/docs"), []  # files have a size, by which Spark would choose
+    plan = lambda df: plans.append(df._jdf.queryExecution().executedPlan().toString()) or df
+    for module in (simhash, near_copies):
+        monkeypatch.setattr(module, "cut", lambda df, cut=module.cut: cut(plan(df)))
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "1g")
+    try:
+        plan(simhash.one_of_each(docs, find=find)).count()
+    finally:
+        spark.conf.unset("spark.sql.autoBroadcastJoinThreshold")
+    assert any("SortMergeJoin" in p for p in plans) and not any("Broadcast" in p for p in plans)
