@@ -9,7 +9,8 @@ of its shingle sets. Word sequences that are equal share a digest and are carrie
 Groups are not paired up. Every text first meets the least text of one of its groups; where a group still has members in
 several components, these meet members of its largest component. Texts that are apart after that are compared with all
 members of other components of the group, in tiles and without a row for each pair, so no pair that meets in a band is left
-out. A group of copies costs a few pairs for each member; only texts that are like the group but below the threshold cost more.
+out. A group of copies costs a few pairs for each member; only texts that are like the group but below the threshold cost more. Joins are by
+sorted shuffles, whatever size Spark expects.
 
 Null and word-less texts are copies of each other; texts shorter than a shingle give their whole word sequence as one
 shingle. Shingles are compared by 32-bit hashes. No rows give no rows.
@@ -92,7 +93,7 @@ def simhash_pairs(texts: DataFrame, max_bits: int) -> DataFrame:
     same = spread(texts, "sim", first, "fp").where("fp != a").select("a", F.col("fp").alias("b"))
     met = cut(links(first.select(F.col("sim").alias("fp")), max_bits).select(F.col("a").alias("sim"), F.col("b").alias("other")))
     ends = spread(met, "sim", first, "other").select("a", "other")
-    return cut(same.union(ends.join(first.select(F.col("sim").alias("other"), F.col("a").alias("b")), "other").select("a", "b")))
+    return cut(same.union(ends.join(first.select(F.col("sim").alias("other"), F.col("a").alias("b")).hint("merge"), "other").select("a", "b")))
 
 
 def shingle_sets(docs: DataFrame, shingle: int, text_col: str) -> DataFrame:
@@ -118,7 +119,7 @@ def verified(pairs: DataFrame, sets: DataFrame, least: float) -> DataFrame:
 
     one, two = (sets.select(F.col("fp").alias(n), F.col("shingles").alias(f"of_{n}")) for n in "ab")
     met = spread(cut(pairs.distinct()), "a", one, "b")
-    return cut(arrow_map(met.join(two, "b").select("a", "b", "of_a", "of_b"), work, "a long, b long"))
+    return cut(arrow_map(met.join(two.hint("merge"), "b").select("a", "b", "of_a", "of_b"), work, "a long, b long"))
 
 
 def grouped(index: DataFrame, sets: DataFrame, least: float, near: DataFrame) -> DataFrame:
@@ -130,7 +131,7 @@ def grouped(index: DataFrame, sets: DataFrame, least: float, near: DataFrame) ->
     found = verified(star, sets, least)
     apart = divided(index.select("value", "fp"), found.groupBy(F.col("b").alias("fp")).agg(F.min("a").alias("part")))
     heads = apart.where("part = main").groupBy("value").agg(F.min("fp").alias("a"))
-    met = apart.where("part != main").select("value", F.col("fp").alias("b")).join(heads, "value").groupBy("b").agg(F.slice(F.array_sort(F.collect_set("a")), 1, HEADS).alias("a"))
+    met = apart.where("part != main").select("value", F.col("fp").alias("b")).join(heads.hint("merge"), "value").groupBy("b").agg(F.slice(F.array_sort(F.collect_set("a")), 1, HEADS).alias("a"))
     found = cut(near.union(found).union(verified(met.select(F.explode("a").alias("a"), "b"), sets, least)))
     reached = components(found, "a", "b")
     parts = reached.select(F.col("node").alias("fp"), F.col("component").alias("part"))
@@ -158,8 +159,8 @@ def compared(groups: DataFrame, sets: DataFrame, least: float, tile: int = TILE)
         F.transform(F.filter(upto, lambda i: (i < own) & (own >= inner)), lambda i: place(F.col("value"), i, own, 1)),
     )
     alone = F.array(place(F.pmod(F.xxhash64("value"), F.lit(batches)), F.lit(-1), F.lit(-1), 0))
-    rows = groups.join(sizes, "value").withColumn("at", F.when(F.col("n") <= tile, alone).otherwise(pairs)).select("value", "fp", "part", "main", F.explode("at").alias("at"))
-    rows = rows.select("value", "fp", "part", "main", "at.*").join(sets, "fp")
+    rows = groups.join(sizes.hint("merge"), "value").withColumn("at", F.when(F.col("n") <= tile, alone).otherwise(pairs)).select("value", "fp", "part", "main", F.explode("at").alias("at"))
+    rows = rows.select("value", "fp", "part", "main", "at.*").join(sets.hint("merge"), "fp")
 
     def compare(key, table):
         i, j = key[1].as_py(), key[2].as_py()
@@ -192,10 +193,10 @@ def compared(groups: DataFrame, sets: DataFrame, least: float, tile: int = TILE)
 
 def divided(index: DataFrame, parts: DataFrame) -> DataFrame:
     """(value, fp, part, main) of the values whose members are in several parts (fp, part); ``main`` is the largest one."""
-    rows = index.join(parts, "fp", "left").withColumn("part", F.coalesce("part", "fp"))
+    rows = index.join(parts.hint("merge"), "fp", "left").withColumn("part", F.coalesce("part", "fp"))
     sizes = rows.groupBy("value", "part").agg(F.count("*").alias("size"))
     main = sizes.groupBy("value").agg(F.max_by("part", F.struct("size", "part")).alias("main"), F.count("*").alias("parts")).where("parts > 1").drop("parts")
-    return cut(rows.join(main, "value").select("value", "fp", "part", "main"))
+    return cut(rows.join(main.hint("merge"), "value").select("value", "fp", "part", "main"))
 
 
 def near_copies(docs: DataFrame, shingle: int = SHINGLE, least: float = SIMILARITY, id_col: str = "doc_id", text_col: str = "text", max_bits: int = MAX_BITS) -> DataFrame:
@@ -205,7 +206,7 @@ def near_copies(docs: DataFrame, shingle: int = SHINGLE, least: float = SIMILARI
     met = simhash_pairs(first.select("fp", "sim"), max_bits)
     entries = marked.select("fp", "bands").dropDuplicates(["fp"]).select("fp", F.explode("bands").alias("value"))
     full = entries.groupBy("value").agg(F.count("*").alias("n"), F.min("fp").alias("first")).where("n > 1")
-    index = cut(entries.join(full, "value"))
+    index = cut(entries.join(full.hint("merge"), "value"))
     members = index.select("fp").union(met.select("a")).union(met.select("b")).distinct()
-    sets = cut(shingle_sets(docs, shingle, text_col).join(members, "fp", "left_semi").dropDuplicates(["fp"]))
+    sets = cut(shingle_sets(docs, shingle, text_col).join(members.hint("merge"), "fp", "left_semi").dropDuplicates(["fp"]))
     return named(marked.select(id_col, "fp"), first, grouped(index, sets, least, verified(met, sets, least)), id_col)

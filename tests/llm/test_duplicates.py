@@ -306,7 +306,7 @@ def test_tiles_join_what_is_similar(spark, tile):
     assert roots(len(fps), [(at[a], at[b]) for a, b in got]) == roots(len(fps), near) and len(set(roots(len(fps), near))) > 6
 
 
-@pytest.mark.parametrize("find", [simhash.near_duplicates])
+@pytest.mark.parametrize("find", [simhash.near_duplicates, near_copies.near_copies])
 def test_growing_tables_are_not_broadcast(spark, monkeypatch, tmp_path, find):
     """Spark sizes stored and exploded tables too low, so no join may be left to its choice."""
     rows = [(k, prose(k % 12) + (" more" if k % 3 else ""), "en", "s", 1) for k in range(40)]
