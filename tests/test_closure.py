@@ -9,7 +9,7 @@ from recurra.baselines import iterated_passes, serial_closure
 from recurra.closure import derivations
 from recurra.closure.methods import balanced_closure, distances, doubling_closure, linear_closure, naive_closure, nonlinear_closure, reach_from
 from recurra.closure.strong import auto, condensed_closure, strong_components
-from recurra.model import edge_set
+from recurra.model import EDGE, edge_set, nodes
 from recurra.operators.components import components
 from recurra.sources import graphs
 
@@ -192,3 +192,29 @@ def test_strong_components_of_long_tails_and_cycles(spark):
     df = spark.createDataFrame(sorted(set(edges)), "src long, dst long")
     got, want = ({tuple(r) for r in strong_components(df, m).collect()} for m in ("forward_backward", "closure"))
     assert got == want
+
+
+def test_packed_search_and_counts_agree_with_rounds(spark):
+    """Cycles, chains, loops and lone components: searches in tasks, one task's components and counts, against relational rounds."""
+    edges = [(k, k + 1) for k in range(1, 12)] + [(5, 2), (12, 9), (30, 31), (31, 30), (31, 20), (40, 40), (-5, 9)]
+    df, fixed = spark.createDataFrame(edges, EDGE), lambda rows: sorted(tuple(r) for r in rows.collect())
+    assert fixed(distances(df)) == fixed(distances(df, nodes(df)))
+    assert fixed(distances(df, max_depth=3)) == fixed(distances(df, nodes(df), 3))
+    parts = fixed(strong_components(df, serial=0))
+    assert parts == fixed(strong_components(df)) == fixed(strong_components(df, "closure")) == fixed(strong_components(df, "closure", most=0))
+    closed = doubling_closure(df).facts
+    assert fixed(condensed_closure(df).facts) == fixed(closed)
+    for count in (derivations.left_linear, derivations.right_linear, derivations.nonlinear):
+        assert fixed(count(df)) == fixed(count(df, closed))
+
+
+def test_dense_cycles_need_no_pairs_of_nodes(spark, monkeypatch):
+    """On one cycle of many nodes, counts and components must not form the closure."""
+    from recurra.closure import methods, strong
+
+    for module in (methods, strong):
+        monkeypatch.setattr(module, "compose", None, raising=False)  # of the closures by rounds
+    df = spark.range(1000).selectExpr("id as src", "(id + 1) % 1000 as dst")
+    assert derivations.nonlinear(df).first()[0] == 10**9
+    assert {r.component for r in strong_components(df, "closure").collect()} == {0}
+    assert condensed_closure(df).facts.count() == 10**6 and distances(df).count() == 999_000
